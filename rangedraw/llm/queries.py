@@ -4,11 +4,15 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from rangedraw.llm import near_dedup, packing, simple8b
+from rangedraw.llm import decontaminate, near_dedup, packing, secrets, simple8b
 from rangedraw.llm.tokens import vocabulary_path
 from rangedraw.session import table
 
 
+def op1_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.digest(secrets.scan(table(spark, sf_dir, "documents")))
+
+
 def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), vocabulary_path("byte_bpe_50k.json"), 1024, 0)
 
@@ -17,14 +21,56 @@ def op6_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.near_duplicates(table(spark, sf_dir, "documents"))
 
 
+def op7_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op9_token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     return simple8b.decode_blocks(simple8b.write_ids(docs, vocabulary_path("word_bpe_49k.json"), 2))
 
 
-QUERIES = {f.__name__: f for f in (op2_packing, op6_near_dedup, op9_token_ids)}
+QUERIES = {f.__name__: f for f in (op1_secret_scan, op2_packing, op6_near_dedup, op7_decontamination, op9_token_ids)}
+
+def _scan_sql() -> str:
+    """Matches and the gaps before them in RE2; base patterns as the contract prints them."""
+    base = {"access": "AKIA[A-Z0-9]+", "hex": "[0-9a-f]+"}
+    parts = []
+    for place, rule in enumerate(secrets.BASE + secrets.MORE):
+        pattern = base.get(rule.kind, rule.pattern).replace("'", "''")
+        parts.append(
+            f"SELECT doc_id, {place} AS place, '{rule.kind}' AS kind, regexp_extract_all(t, '{pattern}') AS m, regexp_extract_all(t, '{pattern}', {rule.group}) AS g,"
+            f" regexp_split_to_array(t, '{pattern}') AS gap, {rule.least} AS least FROM d"
+        )
+    return f"""
+WITH d AS (SELECT doc_id, coalesce(text, '') AS t FROM documents),
+r AS ({" UNION ALL ".join(parts)}),
+i AS (SELECT doc_id, place, kind, least, m, g, gap, unnest(range(1, len(m) + 1)) AS i FROM r WHERE len(m) > 0),
+s AS (SELECT doc_id, place, kind, CAST(list_sum(list_transform(gap[1:i], lambda x: length(x))) + coalesce(list_sum(list_transform(m[1:i-1], lambda x: length(x))), 0) AS BIGINT) AS a, length(m[i]) AS n
+  FROM i WHERE length(g[i]) >= least),
+a AS (SELECT doc_id, count(*) FILTER (kind = 'assign') AS n_assign, count(*) FILTER (kind = 'access') AS n_access, count(*) FILTER (kind = 'hex') AS n_hex,
+  string_agg(kind || ':' || a || ':' || (a + n), ',' ORDER BY a, place) AS spans,
+  string_agg(kind || ':' || a || ':' || (a + n), ',' ORDER BY a, place) FILTER (place < 3) AS base FROM s GROUP BY doc_id)
+SELECT doc_id, coalesce(n_assign, 0) AS n_assign, coalesce(n_access, 0) AS n_access, coalesce(n_hex, 0) AS n_hex,
+  sha256(coalesce(base, '')) AS base_sha256, coalesce(spans, '') AS spans FROM documents LEFT JOIN a USING (doc_id)
+"""
+
 
 ORACLES = {
+    "op1_secret_scan": _scan_sql(),
+    "op7_decontamination": r"""
+WITH d AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS ws FROM documents),
+b AS (SELECT item_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS ws FROM benchmark),
+k AS (SELECT DISTINCT item_id, least(13, len(ws)) AS n, array_to_string(ws[i:i + least(13, len(ws)) - 1], ' ') AS win FROM (SELECT item_id, ws, unnest(range(1, greatest(len(ws) - 13, 0) + 2)) AS i FROM b WHERE len(ws) > 0)),
+n AS (SELECT DISTINCT n FROM k),
+v AS (SELECT doc_id, n.n, i, array_to_string(ws[i:i + n.n - 1], ' ') AS win FROM (SELECT doc_id, ws, unnest(range(1, len(ws) + 1)) AS i FROM d), n WHERE i + n.n - 1 <= len(ws)),
+h AS (SELECT doc_id, i, v.n, item_id FROM v JOIN k ON v.n = k.n AND v.win = k.win),
+c AS (SELECT doc_id, count(DISTINCT p) AS n_hit FROM (SELECT doc_id, unnest(range(i, i + n)) AS p FROM h) GROUP BY doc_id),
+t AS (SELECT doc_id, count(*) AS n_items, string_agg(CAST(item_id AS VARCHAR), ',' ORDER BY CAST(item_id AS VARCHAR)) AS names FROM (SELECT DISTINCT doc_id, item_id FROM h) GROUP BY doc_id)
+SELECT doc_id, CAST(len(ws) AS BIGINT) AS n_words, coalesce(n_hit, 0) AS n_hit, coalesce(n_items, 0) AS n_items, sha256(coalesce(names, '')) AS items_sha256,
+  coalesce(n_hit, 0) > 0 AND 20 * coalesce(n_hit, 0) >= len(ws) AS contaminated
+FROM d LEFT JOIN c USING (doc_id) LEFT JOIN t USING (doc_id)
+""",
     "op6_near_dedup": r"""
 WITH RECURSIVE w AS (
   SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS ws FROM documents),

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from rangedraw.llm import decontaminate, near_dedup, packing, secrets, simple8b
+from rangedraw.llm import decontaminate, fingerprint, fixity, html_text, near_dedup, packing, repeats, secrets, simple8b
 from rangedraw.llm.tokens import vocabulary_path
 from rangedraw.session import table
 
@@ -17,6 +17,14 @@ def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), vocabulary_path("byte_bpe_50k.json"), 1024, 0)
 
 
+def op4_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_text.extract(table(spark, sf_dir, "pages"))
+
+
+def op5_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return repeats.remove_repeats(table(spark, sf_dir, "documents"))
+
+
 def op6_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.near_duplicates(table(spark, sf_dir, "documents"))
 
@@ -25,12 +33,21 @@ def op7_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op8_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fingerprint.fingerprints(table(spark, sf_dir, "documents"))
+
+
 def op9_token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     return simple8b.decode_blocks(simple8b.write_ids(docs, vocabulary_path("word_bpe_49k.json"), 2))
 
 
-QUERIES = {f.__name__: f for f in (op1_secret_scan, op2_packing, op6_near_dedup, op7_decontamination, op9_token_ids)}
+def op10_fixity_audit(spark: SparkSession, sf_dir: str) -> DataFrame:
+    pages = table(spark, sf_dir, "pages")
+    return fixity.fixity_report(pages, fixity.worn_replica(pages))
+
+
+QUERIES = {f.__name__: f for f in (op1_secret_scan, op2_packing, op4_html_text, op5_repeats, op6_near_dedup, op7_decontamination, op8_fingerprints, op9_token_ids, op10_fixity_audit)}
 
 def _scan_sql() -> str:
     """Matches and the gaps before them in RE2; base patterns as the contract prints them."""

@@ -63,11 +63,11 @@ def _small(df: DataFrame, rows: int, width: int) -> DataFrame:
     return F.broadcast(df) if rows * width <= BROADCAST_BYTES else df
 
 
-def contamination(docs: DataFrame, items: DataFrame) -> DataFrame:
+def contamination(docs: DataFrame, items: DataFrame, keep_key: bool = False) -> DataFrame:
     """doc_id, n_words, n_hit, n_items, items_sha256, contaminated for every row of docs (doc_id, text).
 
     Null texts have no words. Rows that repeat a doc_id count by their own text; rows alike in both give equal
-    results. Items with a null item_id are found too, but have no name in items_sha256. Without items nothing is hit.
+    results. keep_key adds text_key, a hash of the row's text. Items with a null item_id are found too, but have no name in items_sha256. Without items nothing is hit.
     """
     windows = stored(benchmark_windows(items), "windows")
     n_windows = windows.count()
@@ -99,4 +99,4 @@ def contamination(docs: DataFrame, items: DataFrame) -> DataFrame:
     by_doc = cover.select(F.col("doc_id").alias("d"), F.col("text_key").alias("k"), total.cast("long").alias("hit"), "n_items", F.array_join("items", ",").alias("names"))
     all_docs = prints.select("doc_id", "text_key", "n_words").join(by_doc, F.col("doc_id").eqNullSafe(F.col("d")) & (F.col("text_key") == F.col("k")), "left")
     n_hit = F.coalesce("hit", F.lit(0).cast("long"))
-    return all_docs.select("doc_id", "n_words", n_hit.alias("n_hit"), F.coalesce("n_items", F.lit(0).cast("long")).alias("n_items"), F.sha2(F.coalesce("names", F.lit("")), 256).alias("items_sha256"), ((n_hit > 0) & (20 * n_hit >= F.col("n_words"))).alias("contaminated"))
+    return all_docs.select("doc_id", *["text_key"] * keep_key, "n_words", n_hit.alias("n_hit"), F.coalesce("n_items", F.lit(0).cast("long")).alias("n_items"), F.sha2(F.coalesce("names", F.lit("")), 256).alias("items_sha256"), ((n_hit > 0) & (20 * n_hit >= F.col("n_words"))).alias("contaminated"))

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from rangedraw.llm import decontaminate, fingerprint, fixity, html_text, near_dedup, packing, repeats, secrets, simple8b
+from rangedraw.llm import decontaminate, fingerprint, fixity, html_text, near_dedup, packing, repeats, secrets, simple8b, toxicity
 from rangedraw.llm.tokens import vocabulary_path
 from rangedraw.session import table
 
@@ -17,6 +17,10 @@ def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), vocabulary_path("byte_bpe_50k.json"), 1024, 0)
 
 
+def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op4_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_text.extract(table(spark, sf_dir, "pages"))
 
@@ -47,7 +51,7 @@ def op10_fixity_audit(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fixity.fixity_report(pages, fixity.worn_replica(pages))
 
 
-QUERIES = {f.__name__: f for f in (op1_secret_scan, op2_packing, op4_html_text, op5_repeats, op6_near_dedup, op7_decontamination, op8_fingerprints, op9_token_ids, op10_fixity_audit)}
+QUERIES = {f.__name__: f for f in (op1_secret_scan, op2_packing, op3_toxicity, op4_html_text, op5_repeats, op6_near_dedup, op7_decontamination, op8_fingerprints, op9_token_ids, op10_fixity_audit)}
 
 def _scan_sql() -> str:
     """Matches and the gaps before them in RE2; base patterns as the contract prints them."""

@@ -28,8 +28,14 @@ MAGIC, RUN, NULL_ID = 0x42385331, 4096, -(1 << 63)
 BLOCK_SCHEMA = "part int, first_doc long, block int, first_id long, n_ids long, n_docs long, payload binary"
 
 
+_WIDTH16 = np.array([i.bit_length() for i in range(1 << 16)], np.uint8)
+_ROOM = np.minimum(RUN - np.arange(RUN), 255).astype(np.uint8)
+
+
 def _widths(v: np.ndarray) -> np.ndarray:
     """Bits that each id needs."""
+    if v.max() < 1 << 16:
+        return _WIDTH16[v]
     out, rest = np.zeros(len(v), np.uint8), v.copy()
     for step in (32, 16, 8, 4, 2, 1):
         high = rest >> np.uint64(step) > 0
@@ -52,14 +58,17 @@ def pack(v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         longer[:-length] = np.maximum(most[:-length], most[length:])
         most, length = longer, 2 * length
         steps[length] = most
-    room = RUN - np.arange(n) % RUN
+    room = np.tile(_ROOM, runs)[:n]
+    widest = int(width[:n].min())
     choice = np.zeros(n, np.uint8)
     for s in range(len(SELECTORS) - 1, 0, -1):
         count, bits = SELECTORS[s]
+        if bits < widest:
+            break
         span = 1 << (count.bit_length() - 1)
         tail = count - span
         fits = (np.maximum(steps[span][:n], steps[span][tail : tail + n]) <= bits) & (room >= count)
-        choice[fits] = s
+        np.copyto(choice, np.uint8(s), where=fits)
     counts = np.array([c for c, _ in SELECTORS])[choice]
     after, at, taken = (np.arange(n) + counts).tolist(), 0, []
     while at < n:

@@ -85,17 +85,24 @@ class Encoder:
         if not end or any(model["vocab"].get(t) != 512 + i for i, t in enumerate(joined)):
             return None
         ranks = {bytes(letters[c] for c in t.removesuffix(end)) + b"\0" * t.endswith(end): i for t, i in model["vocab"].items()}
-        run, words, rare = tiktoken.Encoding("file", pat_str=r"[^\x00]+\x00", mergeable_ranks=ranks, special_tokens={}), regex.compile(pattern).findall, regex.compile("[\0Σİ]").search
+        run, words, rare = tiktoken.Encoding("file", pat_str=r"[^\x00]+\x00", mergeable_ranks=ranks, special_tokens={}), regex.compile(pattern).findall, regex.compile("[\0\1Σİ]").search
+        fence = run.encode_ordinary("\1\0")
+        if len(fence) != 1:
+            return None
 
         def ask(pieces: list[str]) -> list[bytes]:
-            out = []
-            for p in pieces:
-                if rare(p):
-                    out.append(self.by_library([p])[0])
-                else:
-                    found = words((p if p.isascii() else unicodedata.normalize("NFC", p)).lower())
-                    out.append(np.asarray(run.encode_ordinary("\0".join(found) + "\0") if found else [], dtype="<u4").tobytes())
-            return out
+            odd = {p: self.by_library([p])[0] for p in pieces if rare(p)} if rare("".join(pieces)) else {}
+            plain = [p for p in pieces if p not in odd]
+            # All pieces go through in one call, a fence after each tells them apart again.
+            joined = " \1 ".join(plain) + " \1"
+            found = words((joined if joined.isascii() else unicodedata.normalize("NFC", joined)).lower())
+            ids = np.asarray(run.encode_ordinary("\0".join(found) + "\0"), dtype="<u4")
+            ends = np.flatnonzero(ids == fence[0]).tolist()
+            raw, at, got = ids.tobytes(), 0, {}
+            for p, e in zip(plain, ends):
+                got[p] = raw[4 * at : 4 * e]
+                at = e + 1
+            return [odd[p] if p in odd else got[p] for p in pieces]
 
         return ask
 

@@ -24,8 +24,10 @@ from rangedraw.session import ship, stored
 
 CHUNKS, WIDTH, ERRORS = 10, 4, 1
 SYMBOLS = CHUNKS * WIDTH
-#: Signatures further apart than this are not compared on full sets; the guarantee asks for 19, chance for a few more.
-FAR = 24
+#: Further symbols of 8 bits, for judging a pair before its texts are fetched: at a similarity of 0.75 a pair differs
+#: in 32 of all 128 symbols, give or take 4.9; more than APART of them (4.2 deviations) end it. Pairs with a centre are
+#: kept up to FAR of the 40 symbols, as their similarities serve as bounds for others.
+FINE, APART, FAR = 88, 52, 28
 M = (1 << 64) - 1
 _LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 _SPACE = np.zeros(256, bool)
@@ -87,17 +89,17 @@ def shingle_sets(texts: list[str], k: int = 5) -> list[np.ndarray]:
     return out
 
 
-_MUL, _ADD = stream(31, SYMBOLS) | np.uint64(1), stream(32, SYMBOLS)
+_MUL, _ADD = stream(31, SYMBOLS + FINE) | np.uint64(1), stream(32, SYMBOLS + FINE)
 
 
-def signatures(sets: list[np.ndarray]) -> np.ndarray:
-    """(texts, SYMBOLS) 16-bit symbols; sets must not be empty."""
+def signatures(sets: list[np.ndarray], first: int = 0, n: int = SYMBOLS) -> np.ndarray:
+    """(texts, n) 16-bit symbols; sets must not be empty."""
     flat = np.concatenate(sets)
     at = np.cumsum([0] + [len(s) for s in sets[:-1]])
-    out = np.empty((len(sets), SYMBOLS), np.uint16)
-    for j in range(SYMBOLS):
+    out = np.empty((len(sets), n), np.uint16)
+    for j in range(first, first + n):
         least = np.minimum.reduceat((flat ^ _ADD[j]) * _MUL[j], at)
-        out[:, j] = mix(least) >> np.uint64(48)
+        out[:, j - first] = mix(least) >> np.uint64(48)
     return out
 
 
@@ -121,13 +123,14 @@ def _profiles(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
             sets = shingle_sets(part.text.tolist())
             some = [s for s in sets if len(s)]
             sig = signatures(some) if some else np.empty((0, SYMBOLS), np.uint16)
-            rows = iter(zip(sig, chunk_keys(sig).view(np.int64)))
+            fine = signatures(some, SYMBOLS, FINE).astype(np.uint8) if some else np.empty((0, FINE), np.uint8)
+            rows = iter(zip(sig, chunk_keys(sig).view(np.int64), fine))
             out = []
             for d, s in zip(part.doc_id.tolist(), sets):
                 if len(s):
-                    own, keys = next(rows)
+                    own, keys, more = next(rows)
                     a, b = mix(s).sum(dtype=np.uint64), mix(s ^ np.uint64(0xABCDEF)).sum(dtype=np.uint64)
-                    out.append((d, len(s), f"{int(a):016x}{int(b):016x}", own.astype("<u2").tobytes(), keys))
+                    out.append((d, len(s), f"{int(a):016x}{int(b):016x}", own.astype("<u2").tobytes() + more.tobytes(), keys))
                 else:
                     out.append((d, 0, None, None, None))
             yield pd.DataFrame(out, columns=["doc_id", "n_shingles", "class_key", "sig", "keys"]).astype({"doc_id": "Int64"})
@@ -140,27 +143,39 @@ def profiles(docs: DataFrame) -> DataFrame:
     return rows.mapInPandas(_profiles, "doc_id long, n_shingles long, class_key string, sig binary, keys array<long>")
 
 
-def _distance(a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    return (a[:, None, :] != b[None, :, :]).sum(axis=2, dtype=np.uint8)
-
-
 def _close_pairs(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    """Rows come sorted by key; members of one key in different components whose signatures are close."""
+    """Rows come sorted by key: members of one key in different components that may still be similar.
+
+    Sizes, the similarities of both to the key's centre (1 - similarity is a metric) and all symbols rule pairs out.
+    A pair that shares several keys is judged in the first of them.
+    """
 
     def pairs(g: pd.DataFrame):
-        rep, comp, size = g.rep.to_numpy(), g.comp.to_numpy(), g.n_shingles.to_numpy()
-        sig = np.frombuffer(b"".join(g.sig), "<u2").reshape(len(g), SYMBOLS)
-        for lo in range(0, len(g), 256):
-            a = slice(lo, lo + 256)
-            for lo2 in range(lo, len(g), 1024):
-                b = slice(lo2, lo2 + 1024)
-                ok = (comp[a, None] != comp[None, b]) & (rep[a, None] < rep[None, b]) | ((comp[a, None] != comp[None, b]) & (rep[a, None] > rep[None, b]) & (lo2 > lo))
+        rep, comp, size, away = g.rep.to_numpy(), g.comp.to_numpy(), g.n_shingles.to_numpy(), g.away.to_numpy(np.float64)
+        raw = np.frombuffer(b"".join(g.sig), np.uint8).reshape(len(g), 2 * SYMBOLS + FINE)
+        sig = np.ascontiguousarray(raw[:, : 2 * SYMBOLS]).view("<u2")
+        keys, fine = chunk_keys(sig), raw[:, 2 * SYMBOLS :]
+        here = int(np.argmax(keys[0] == np.array(g.key.iloc[0], np.int64).view(np.uint64)))
+        for lo in range(0, len(g), 512):
+            for lo2 in range(lo, len(g), 512):
+                a, b = slice(lo, lo + 512), slice(lo2, lo2 + 512)
+                ok = comp[a, None] != comp[None, b]
+                if lo == lo2:
+                    ok &= np.arange(ok.shape[0])[:, None] < np.arange(ok.shape[1])[None, :]
                 ok &= 4 * np.minimum(size[a, None], size[None, b]) >= 3 * np.maximum(size[a, None], size[None, b])
-                if ok.any():
-                    i, j = np.nonzero(ok)
-                    near = (sig[a][i] != sig[b][j]).sum(axis=1) <= FAR
-                    x, y = rep[a][i[near]], rep[b][j[near]]
-                    yield pd.DataFrame({"a": np.minimum(x, y), "b": np.maximum(x, y)})
+                ok &= ~(np.abs(away[a, None] - away[None, b]) > 0.25 + 1e-9)
+                i, j = np.nonzero(ok)
+                found = []
+                for at in range(0, len(i), 65536):
+                    x, y = i[at : at + 65536] + lo, j[at : at + 65536] + lo2
+                    near = (sig[x] != sig[y]).sum(axis=1) + (fine[x] != fine[y]).sum(axis=1) <= APART
+                    x, y = x[near], y[near]
+                    mine = (keys[x] == keys[y]).argmax(axis=1) == here
+                    found.append(np.stack((np.minimum(rep[x[mine]], rep[y[mine]]), np.maximum(rep[x[mine]], rep[y[mine]]))))
+                if found and (both := np.concatenate(found, axis=1)).size:
+                    both = both[:, np.lexsort((both[1], both[0]))]
+                    firsts, at = np.unique(both[0], return_index=True)
+                    yield pd.DataFrame({"a": firsts, "bs": np.split(both[1], at[1:])})
 
     rest = None
     for batch in batches:
@@ -176,8 +191,8 @@ def _close_pairs(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
             yield from pairs(g)
 
 
-def _confirm(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    """Rows come sorted by (a, share, role): the text of a, then those of its partners; links that hold on full sets."""
+def _compare(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """Rows come sorted by (a, share, role): the text of a, then those of its partners; shared and all shingles of each."""
     at, held = None, None
     for batch in batches:
         out = []
@@ -190,13 +205,15 @@ def _confirm(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
                     if at != (a, share):
                         raise ValueError("a partner came before its document")
                     both = len(np.intersect1d(held, own, assume_unique=True))
-                    if 100 * both >= 75 * (len(held) + len(own) - both):
-                        out.append((a, b))
-        yield pd.DataFrame(out, columns=["a", "b"], dtype="int64")
+                    out.append((a, b, both, len(held) + len(own) - both))
+        yield pd.DataFrame(out, columns=["a", "b", "both", "whole"], dtype="int64")
 
 
-def confirm(pairs: DataFrame, texts: DataFrame) -> DataFrame:
-    """Those of the distinct pairs (a < b) whose full shingle sets are similar enough.
+LINK = "100 * both >= 75 * whole"
+
+
+def compare(pairs: DataFrame, texts: DataFrame) -> DataFrame:
+    """a, b, both, whole: the distinct pairs with the sizes of their full sets' intersection and union.
 
     A document with very many partners is sent once to each share of 256 or so of them, never all to one task.
     """
@@ -205,6 +222,40 @@ def confirm(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     wanted = shared.select("a", "b", "share").unionByName(firsts)
     rows = wanted.join(texts, wanted.b == texts.rep).select("a", "b", "share", "text")
     ready = rows.repartition("a", "share").sortWithinPartitions("a", "share", (F.col("a") != F.col("b")), "b")
+    return ready.mapInPandas(_compare, "a long, b long, both long, whole long")
+
+
+def _confirm(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """Rows come sorted by (block, share, role): documents with their partners' ids, then the partners; the links."""
+    at, held = None, {}
+    for batch in batches:
+        out = []
+        for lo in range(0, len(batch), 128):
+            part = batch.iloc[lo : lo + 128]
+            for block, share, rep, bs, own in zip(part.block.tolist(), part.share.tolist(), part.rep.tolist(), part.bs.tolist(), shingle_sets(part.text.tolist())):
+                if at != (block, share):
+                    at, held = (block, share), {}
+                if bs is not None:
+                    for b in bs:
+                        held.setdefault(int(b), []).append((rep, own))
+                    continue
+                for a, other in held[rep]:
+                    both = len(np.intersect1d(own, other, assume_unique=True))
+                    if 100 * both >= 75 * (len(own) + len(other) - both):
+                        out.append((a, rep))
+        yield pd.DataFrame(out, columns=["a", "b"], dtype="int64")
+
+
+def confirm(pairs: DataFrame, texts: DataFrame) -> DataFrame:
+    """The links among pairs (a, bs): blocks of up to 128 or so documents meet their partners together, so that a text
+    is sent once for each block it is wanted in, not once for each pair."""
+    lists = pairs.groupBy("a").agg(F.flatten(F.collect_list("bs")).alias("bs")).withColumn("block", F.array_max("bs"))
+    size = lists.groupBy("block").agg(F.count("*").alias("n"))
+    dealt = lists.join(size, "block").withColumn("share", F.pmod(F.xxhash64("a"), F.ceil(F.col("n") / 128)).cast("int"))
+    askers = dealt.select("block", "share", F.col("a").alias("rep"), "bs")
+    asked = dealt.groupBy("block", "share").agg(F.array_distinct(F.flatten(F.collect_list("bs"))).alias("all")).select("block", "share", F.explode("all").alias("rep"), F.lit(None).cast("array<long>").alias("bs"))
+    rows = askers.unionByName(asked).join(texts, "rep").select("block", "share", "rep", "bs", "text")
+    ready = rows.repartition("block", "share").sortWithinPartitions("block", "share", F.col("bs").isNull(), "rep")
     return ready.mapInPandas(_confirm, "a long, b long")
 
 
@@ -252,15 +303,18 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     texts = docs.select(F.col("doc_id").cast("long").alias("rep"), F.coalesce("text", F.lit("")).alias("text"))
     if not twice.isEmpty():
         texts = texts.join(reps.groupBy("rep").agg(F.first("n_shingles")).select("rep"), "rep").dropDuplicates(["rep"])
-    links = stored(confirm(_with_counts(stored(close, "stars")), texts), "confirmed")
+    judged = stored(compare(_with_counts(stored(close, "stars")), texts), "judged")
+    links = judged.filter(LINK).select("a", "b")
     found = components(links.union(twice))
     # What the stars have left apart.
-    labelled = crowd.join(found, "rep", "left").select("key", "rep", F.coalesce("comp", "rep").alias("comp"))
+    labelled = crowd.join(found, "rep", "left").select("key", "rep", "centre", F.coalesce("comp", "rep").alias("comp"))
     several = labelled.groupBy("key").agg(F.min("comp").alias("c1"), F.max("comp").alias("c2")).filter("c1 < c2").select("key")
-    apart = labelled.join(several, "key").join(info, "rep").repartition("key").sortWithinPartitions("key", "rep")
-    more = stored(apart.mapInPandas(_close_pairs, "a long, b long").distinct(), "apart")
+    to_centre = judged.select(F.col("a").alias("centre"), F.col("b").alias("rep"), (1 - F.col("both") / F.col("whole")).alias("away"))
+    apart = labelled.join(several, "key").join(to_centre, ["centre", "rep"], "left").join(info, "rep")
+    apart = apart.select("key", "rep", "comp", "n_shingles", "sig", F.when(F.col("rep") == F.col("centre"), 0.0).otherwise(F.col("away")).alias("away"))
+    more = stored(apart.repartition("key").sortWithinPartitions("key", "rep").mapInPandas(_close_pairs, "a long, bs array<long>"), "apart")
     if not more.isEmpty():
-        found = components(links.union(twice).union(confirm(_with_counts(more), texts)))
+        found = components(links.union(twice).union(confirm(more, texts)))
     # A class's smallest id may not be a component's smallest member only if ids repeat; components hold the minimum.
     of_class = member.distinct().join(found, "rep", "left").groupBy("doc_id").agg(F.min(F.coalesce("comp", "rep")).alias("comp"))
     result = all_rows.join(of_class, "doc_id", "left")

@@ -9,6 +9,7 @@ from pyspark.sql.window import Window
 from rangedraw.functions.entropy import below, u60
 from rangedraw.operators.store import RangeStore, range_count
 from rangedraw.plans import geometry as G
+from rangedraw.session import stored
 
 #: A round asks for this many times the expected attempts, and a few more; the answer does not depend on either.
 GUESS, EXTRA = 1.3, 32
@@ -30,11 +31,12 @@ def until_full(req: DataFrame, attempt_rows, ratio: Column, factor: float = GUES
     attempt_rows(rows) takes (request columns, attempt) and returns the accepted ones; ratio is attempts per accept.
     Only requests that are still short enter another round; one small count a round comes to the driver.
     """
-    open_req = req.filter("k > 0 and t > 0").withColumn("from_no", F.lit(1).cast("long")).withColumn("to_no", (F.ceil(F.col("t") * ratio * factor) + EXTRA).cast("long"))
+    open_req = stored(req.filter("k > 0 and t > 0"), "open").withColumn("from_no", F.lit(1).cast("long")).withColumn("to_no", (F.ceil(F.col("t") * ratio * factor) + EXTRA).cast("long"))
     kept = None
     for _ in range(40):
         rows = open_req.withColumn("attempt", F.explode(F.sequence("from_no", "to_no")))
-        got = attempt_rows(rows).drop("from_no", "to_no")
+        # Written once: the count below and the caller read it, and no attempt is ever rolled again.
+        got = stored(attempt_rows(rows).drop("from_no", "to_no"), "attempts")
         kept = got if kept is None else kept.unionByName(got)
         have = kept.groupBy("query_id").agg(F.count("*").alias("have"))
         short = open_req.join(have, "query_id", "left").filter(F.coalesce("have", F.lit(0)) < F.col("t")).drop("have")
@@ -156,7 +158,8 @@ def draw_linear(req: DataFrame, n: int, seed, s: int | None = None) -> DataFrame
     end_l = G.even_chunk_start(F.col("cl") + 1, n, s) - 1
     start_r = G.even_chunk_start(F.col("cr"), n, s)
     q = q.withColumn("k1", F.when(same, F.col("k")).otherwise(end_l - first + 1)).withColumn("k3", F.when(same, F.lit(0)).otherwise(F.col("rank_hi") - start_r + 1)).withColumn("k2", F.col("k") - F.col("k1") - F.col("k3")).withColumn("start3", start_r)
-    dealt = split_draws(q, [F.col("k1"), F.col("k2"), F.col("k3")], seed, "split")
+    q = stored(q, "windows")
+    dealt = stored(split_draws(q, [F.col("k1"), F.col("k2"), F.col("k3")], seed, "split"), "dealt")
     ends = dealt.filter("piece <> 2")
     at = below(F.when(F.col("piece") == 1, F.col("k1")).otherwise(F.col("k3")), seed, F.col("query_id"), "end", F.col("draw_no"))
     ends = ends.select("query_id", "draw_no", "piece", (F.when(F.col("piece") == 1, first).otherwise(F.col("start3")) + at).cast("long").alias("rank"))

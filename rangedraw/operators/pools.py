@@ -144,7 +144,8 @@ def iterlog_plan(req: DataFrame, tree: DataFrame) -> DataFrame:
 
 def draw_in_parts(planned: DataFrame, n: int, seed, middle, stream: str) -> DataFrame:
     """query_id, draw_no, piece, rank: t split over the three parts, ends by rank, the middle by the function given."""
-    dealt = split_draws(planned.filter("k > 0"), [F.col("k1"), F.col("k2"), F.col("k3")], seed, stream)
+    planned = stored(planned, "planned")
+    dealt = stored(split_draws(planned.filter("k > 0"), [F.col("k1"), F.col("k2"), F.col("k3")], seed, stream), "dealt")
     at = below(F.when(F.col("piece") == 1, F.col("k1")).otherwise(F.col("k3")), seed, F.col("query_id"), stream + "e", F.col("draw_no"))
     ends = dealt.filter("piece <> 2").select("query_id", "draw_no", "piece", (F.when(F.col("piece") == 1, F.col("rank_lo")).otherwise(F.col("rank_hi") - F.col("k3") + 1) + at).cast("long").alias("rank"))
     mid = dealt.filter("piece = 2")

@@ -62,7 +62,8 @@ def range_count(store: RangeStore, requests: DataFrame) -> DataFrame:
     before = at.join(counted, ["query_id", "side"], "left").select("query_id", "side", (F.coalesce(F.col("rank_lo") - 1, F.lit(0)) + F.coalesce("c", F.lit(0))).alias("v"))
     wide = before.groupBy("query_id").agg(F.max(F.when(F.col("side") == "lo", F.col("v"))).alias("below"), F.max(F.when(F.col("side") == "hi", F.col("v"))).alias("upto"))
     out = requests.join(wide, "query_id", "left").withColumn("rank_lo", (F.coalesce("below", F.lit(0)) + 1).cast("long")).withColumn("rank_hi", F.coalesce("upto", F.lit(store.n)).cast("long"))
-    return out.drop("below", "upto").withColumn("k", F.greatest(F.col("rank_hi") - F.col("rank_lo") + 1, F.lit(0)))
+    # A batch of requests is small and is read many times by what follows.
+    return stored(out.drop("below", "upto").withColumn("k", F.greatest(F.col("rank_hi") - F.col("rank_lo") + 1, F.lit(0))), "requests")
 
 
 def fetch(store: RangeStore, draws: DataFrame) -> DataFrame:

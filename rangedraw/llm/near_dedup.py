@@ -209,6 +209,21 @@ def _compare(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         yield pd.DataFrame(out, columns=["a", "b", "both", "whole"], dtype="int64")
 
 
+#: Bits and slots of the sieve that keeps unwanted texts from being shuffled: at most SLOTS rows, whatever the corpus.
+SIEVE_BITS, SLOT = 1 << 22, 62
+SLOTS = SIEVE_BITS // SLOT + 1
+
+
+def _sieve(texts: DataFrame, wanted: DataFrame) -> DataFrame:
+    """The texts whose rep may be in wanted (one column rep): all that are, and few others. With very many wanted ids
+    it lets everything through, and the join that follows decides as before."""
+    spot = F.pmod(F.xxhash64("rep"), F.lit(SIEVE_BITS))
+    bit = lambda: F.expr(f"shiftleft(1L, cast(spot % {SLOT} as int))")
+    slots = wanted.select(spot.alias("spot")).groupBy(F.expr(f"spot div {SLOT}").alias("slot")).agg(F.bit_or(bit()).alias("bits"))
+    rows = texts.withColumn("spot", spot).withColumn("slot", F.expr(f"spot div {SLOT}"))
+    return rows.join(F.broadcast(slots), "slot").filter(F.col("bits").bitwiseAND(bit()) != 0).select("rep", "text")
+
+
 LINK = "100 * both >= 75 * whole"
 
 
@@ -220,7 +235,8 @@ def compare(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     shared = pairs.withColumn("share", F.pmod(F.xxhash64("b"), F.greatest(F.lit(1), F.ceil(F.col("n") / 256))).cast("int"))
     firsts = shared.select("a", F.col("a").alias("b"), "share").distinct()
     wanted = shared.select("a", "b", "share").unionByName(firsts)
-    rows = wanted.join(texts, wanted.b == texts.rep).select("a", "b", "share", "text")
+    few = _sieve(texts, wanted.select(F.col("b").alias("rep"))).hint("merge")
+    rows = wanted.join(few, wanted.b == few.rep).select("a", "b", "share", "text")
     ready = rows.repartition("a", "share").sortWithinPartitions("a", "share", (F.col("a") != F.col("b")), "b")
     return ready.mapInPandas(_compare, "a long, b long, both long, whole long")
 
@@ -254,7 +270,8 @@ def confirm(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     dealt = lists.join(size, "block").withColumn("share", F.pmod(F.xxhash64("a"), F.ceil(F.col("n") / 128)).cast("int"))
     askers = dealt.select("block", "share", F.col("a").alias("rep"), "bs")
     asked = dealt.groupBy("block", "share").agg(F.array_distinct(F.flatten(F.collect_list("bs"))).alias("all")).select("block", "share", F.explode("all").alias("rep"), F.lit(None).cast("array<long>").alias("bs"))
-    rows = askers.unionByName(asked).join(texts, "rep").select("block", "share", "rep", "bs", "text")
+    both = askers.unionByName(asked)
+    rows = both.join(_sieve(texts, both.select("rep")).hint("merge"), "rep").select("block", "share", "rep", "bs", "text")
     ready = rows.repartition("block", "share").sortWithinPartitions("block", "share", F.col("bs").isNull(), "rep")
     return ready.mapInPandas(_confirm, "a long, b long")
 

@@ -162,8 +162,8 @@ def encode_blocks(docs: DataFrame, tokenizer: str, end_id: int, block_ids: int =
         for batch in batches:
             names = batch.schema.names
             doc_ids, texts = batch.column(names.index("doc_id")).to_pylist(), batch.column(names.index("text")).to_pylist()
-            for lo in range(0, len(texts), 64):
-                for d, ids in zip(doc_ids[lo : lo + 64], encode(texts[lo : lo + 64])):
+            for lo in range(0, len(texts), 1000):
+                for d, ids in zip(doc_ids[lo : lo + 1000], encode(texts[lo : lo + 1000])):
                     held.append((d, ids + end))
                     size += len(ids) // 4 + 1
                     if size >= block_ids:

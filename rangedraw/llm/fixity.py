@@ -76,6 +76,7 @@ def fixity_report(pages: DataFrame, replica: DataFrame) -> DataFrame:
 
 
 def worn_replica(pages: DataFrame, every: int = 97) -> DataFrame:
-    """A replica in which the first character of some bodies has changed: those with crc32(page_id) mod every = 5."""
-    worn = F.crc32(F.col("page_id").cast("string")) % every == 5
+    """A replica in which the first byte of some bodies has changed: those with crc32(page_id) mod every = 5 that start
+    with a one-byte character."""
+    worn = (F.crc32(F.col("page_id").cast("string")) % every == 5) & (F.octet_length(F.substring("html", 1, 1)) == 1)
     return pages.withColumn("html", F.when(worn, F.concat(F.lit("~"), F.substring("html", 2, 1 << 30))).otherwise(F.col("html")))

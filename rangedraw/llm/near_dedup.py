@@ -113,7 +113,7 @@ def chunk_keys(sig: np.ndarray) -> np.ndarray:
             if j != left_out:
                 body = (body << np.uint64(16)) | s[:, :, j]
         keys[:, :, left_out] = mix(body * np.uint64(64) + np.uint64(left_out) + np.arange(CHUNKS, dtype=np.uint64) * np.uint64(WIDTH))
-    return keys.reshape(len(sig), -1)
+    return keys.reshape(len(sig), SYMBOLS)
 
 
 def _profiles(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:

@@ -113,12 +113,14 @@ class Encoder:
         return [np.asarray(self.library.encode(t, add_special_tokens=False).ids, dtype="<u4").tobytes() for t in texts]
 
     def by_pieces(self, texts: list[str]) -> list[bytes]:
-        pieces = [t.split() for t in texts]
+        # str.split() parts at four control characters that are no white space to the library.
+        whole = {i: self.by_library([t])[0] for i, t in enumerate(texts) if "\x1c" in t or "\x1d" in t or "\x1e" in t or "\x1f" in t}
+        pieces = [[] if i in whole else t.split() for i, t in enumerate(texts)]
         if len(self.known) > PIECES_KEPT:
             self.known.clear()
         if new := list(set(chain.from_iterable(pieces)).difference(self.known)):
             self.known.update(zip(new, self.ask(new)))
-        return [b"".join(map(self.known.__getitem__, p)) for p in pieces]
+        return [whole[i] if i in whole else b"".join(map(self.known.__getitem__, p)) for i, p in enumerate(pieces)]
 
 
 @lru_cache(maxsize=4)

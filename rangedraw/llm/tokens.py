@@ -1,34 +1,32 @@
 """Token ids of whole texts with a tokenizer file of the tokenizers library.
 
-Two faster ways to the library's own ids are used where a file allows them, each checked against the library on
-probe texts before use; everything else goes through the library text by text.
+All ids come from the library. Where a file's rules part a text at places that can be told beforehand, the text is cut
+there, each new piece goes through the library once, and the ids of the pieces are put together:
 
-* Byte-level files whose ids follow the order of merges: the same merge table run by tiktoken.
-* Files that drop white space: the ids of a text are those of its white-space separated pieces in order, and each
-  new piece is looked up once, where the ids follow the order of merges with tiktoken again.
+* byte-level files part every text before a space that a letter or sign follows;
+* files that drop white space part it at white space.
+
+Each way is compared with the library on probe texts before use; with any other file every text goes through whole.
 """
 
 from __future__ import annotations
 
 import json
 import os
-import unicodedata
+import re
+from collections.abc import Callable
 from functools import lru_cache
 from itertools import chain
 
 import numpy as np
 
-BYTE_LEVEL = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-#: Pieces that one encoder remembers; beyond it the memory is emptied, which costs time only.
-PIECES_KEPT = 400_000
-PROBES = ("It's A test, 42 times\n\n  of é and ß!", "  x\t\ty 've 123 don't z ", "", "中文 abc\r\n'll", "naïve café 🙂🙂 end ", "a_b  ÉÀ   x<|endoftext|>y")
-
-
-def _byte_of_letter() -> dict[str, int]:
-    """Byte-level vocabularies show printable bytes as themselves and the rest as letters from U+0100 on."""
-    shown = [b for b in range(256) if 33 <= b <= 126 or 161 <= b <= 172 or 174 <= b]
-    hidden = [b for b in range(256) if b not in set(shown)]
-    return {chr(b): b for b in shown} | {chr(256 + i): b for i, b in enumerate(hidden)}
+#: Pieces, and characters of them, that one encoder remembers; beyond it the memory is emptied, which costs time only.
+PIECES_KEPT, CHARS_KEPT = 400_000, 8_000_000
+#: Characters of new pieces that go through the library in one call.
+CALL_CHARS = 1_000_000
+# Unicode's white space.
+WHITE = "\\t-\\r \\x85\\xa0\\u1680\\u2000-\\u200a\\u2028\\u2029\\u202f\\u205f\\u3000"
+PROBES = ("It's A test, 42 times\n\n  of é and ß!", "  x\t\ty 've 123 don't z ", "", " ", "   ", "a\n b \n c   d  \n  e\xa0 f", "中文 abc\r\n'll", "naïve café 🙂🙂 end ", "a_b  ÉÀ   x<|endoftext|>y", "\x01 \x01\x01 a\x01b \x00", "Σ ΑΣ İx e\u0301 \u0301e")
 
 
 class Encoder:
@@ -44,83 +42,76 @@ class Encoder:
             spec = json.load(f)
         pre, norm = spec.get("pre_tokenizer") or {}, spec.get("normalizer")
         self.known: dict[str, bytes] = {}
+        self.chars = 0
         self.encode = self.by_library
         if pre.get("type") == "ByteLevel" and pre.get("use_regex") and not pre.get("add_prefix_space") and norm is None:
-            self._try(self._merge_table(spec["model"]))
+            self._try(self._cut_before_spaces, " \1", "")
         elif norm and [x["type"] for x in norm.get("normalizers", [])] == ["NFC", "Replace", "Lowercase"] and pre.get("type") == "Sequence" and pre["pretokenizers"][0].get("behavior") == "Removed":
-            self.ask = self._word_end_table(spec["model"], pre["pretokenizers"][0]["pattern"]["Regex"]) or self.by_batch
-            self._try(self.by_pieces)
-            if self.encode == self.by_library:
-                self.ask, self.known = self.by_batch, {}
-                self._try(self.by_pieces)
-
-    def _try(self, way) -> None:
-        if way and way(list(PROBES)) == self.by_library(list(PROBES)):
-            self.encode = way
-
-    def _merge_table(self, model: dict):
-        try:
-            import tiktoken
-        except ImportError:
-            return None
-        letters = _byte_of_letter()
-        merges = [m.split(" ") if isinstance(m, str) else m for m in model["merges"]]
-        if any(model["vocab"].get(a + b) != 256 + i for i, (a, b) in enumerate(merges)):
-            return None
-        ranks = {bytes(letters[c] for c in token): i for token, i in model["vocab"].items()}
-        run = tiktoken.Encoding("file", pat_str=BYTE_LEVEL, mergeable_ranks=ranks, special_tokens={})
-        return lambda texts: [np.asarray(run.encode_ordinary(t), dtype="<u4").tobytes() for t in texts]
-
-    def _word_end_table(self, model: dict, pattern: str):
-        """The end-of-word mark becomes the byte 0, so that the merge table runs over bytes alone; texts with that
-        byte, or with letters whose lower case is contextual, go to the library."""
-        try:
-            import regex
-            import tiktoken
-        except ImportError:
-            return None
-        end, letters = model.get("end_of_word_suffix"), _byte_of_letter()
-        merges = [m.split(" ") if isinstance(m, str) else m for m in model["merges"]]
-        joined = [a + b for a, b in merges]
-        if not end or any(model["vocab"].get(t) != 512 + i for i, t in enumerate(joined)):
-            return None
-        ranks = {bytes(letters[c] for c in t.removesuffix(end)) + b"\0" * t.endswith(end): i for t, i in model["vocab"].items()}
-        run, words, rare = tiktoken.Encoding("file", pat_str=r"[^\x00]+\x00", mergeable_ranks=ranks, special_tokens={}), regex.compile(pattern).findall, regex.compile("[\0\1Σİ]").search
-        fence = run.encode_ordinary("\1\0")
-        if len(fence) != 1:
-            return None
-
-        def ask(pieces: list[str]) -> list[bytes]:
-            odd = {p: self.by_library([p])[0] for p in pieces if rare(p)} if rare("".join(pieces)) else {}
-            plain = [p for p in pieces if p not in odd]
-            # All pieces go through in one call, a fence after each tells them apart again.
-            joined = " \1 ".join(plain) + " \1"
-            found = words((joined if joined.isascii() else unicodedata.normalize("NFC", joined)).lower())
-            ids = np.asarray(run.encode_ordinary("\0".join(found) + "\0"), dtype="<u4")
-            ends = np.flatnonzero(ids == fence[0]).tolist()
-            raw, at, got = ids.tobytes(), 0, {}
-            for p, e in zip(plain, ends):
-                got[p] = raw[4 * at : 4 * e]
-                at = e + 1
-            return [odd[p] if p in odd else got[p] for p in pieces]
-
-        return ask
-
-    def by_batch(self, pieces: list[str]) -> list[bytes]:
-        return [np.asarray(x.ids, dtype="<u4").tobytes() for x in self.library.encode_batch_fast(pieces, add_special_tokens=False)]
+            self._try(self._cut_at_white_space, " \1", " ")
+
+    def _try(self, cut: Callable[[str], list[str] | None], fence: str, gap: str) -> None:
+        """Use pieces where the ids agree; a fence stands between pieces that share a call, and gap after it."""
+        self.cut, self.fence, self.gap = cut, fence, gap
+        self.fence_ids = np.frombuffer(self.by_library([fence])[0], "<u4")
+        if self.by_pieces(list(PROBES)) == self.by_library(list(PROBES)):
+            self.encode = self.by_pieces
 
     def by_library(self, texts: list[str]) -> list[bytes]:
-        return [np.asarray(self.library.encode(t, add_special_tokens=False).ids, dtype="<u4").tobytes() for t in texts]
+        return [np.asarray(x.ids, dtype="<u4").tobytes() for x in self.library.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def by_pieces(self, texts: list[str]) -> list[bytes]:
+    _odd_space = re.compile(f" (?:[{WHITE}]|$)").search
+    _before_spaces = re.compile(f"(?= [^{WHITE}])").split
+
+    def _cut_before_spaces(self, text: str) -> list[str]:
+        """Pieces that start at the text's start or at a space before anything but white space."""
+        if self._odd_space(text):
+            return self._before_spaces(text)
+        first, *more = text.split(" ")
+        return [first, *[" " + m for m in more]]
+
+    def _cut_at_white_space(self, text: str) -> list[str] | None:
         # str.split() parts at four control characters that are no white space to the library.
-        whole = {i: self.by_library([t])[0] for i, t in enumerate(texts) if "\x1c" in t or "\x1d" in t or "\x1e" in t or "\x1f" in t}
-        pieces = [[] if i in whole else t.split() for i, t in enumerate(texts)]
-        if len(self.known) > PIECES_KEPT:
+        return None if "\x1c" in text or "\x1d" in text or "\x1e" in text or "\x1f" in text else text.split()
+
+    def _ask(self, pieces: list[str]) -> list[bytes]:
+        """The library's ids of each piece; pieces without the fence's sign share calls."""
+        got: dict[str, bytes] = {}
+        alone = [p for p in pieces if "\1" in p or not p.startswith(" ") and not self.gap]
+        got.update(zip(alone, self.by_library(alone)))
+        many = [p for p in pieces if p not in got]
+        size, group = 0, []
+        for i, p in enumerate(many):
+            group.append(p)
+            size += len(p)
+            if size > CALL_CHARS or i == len(many) - 1:
+                got.update(self._ask_together(group))
+                size, group = 0, []
+        return [got[p] for p in pieces]
+
+    def _ask_together(self, pieces: list[str]) -> dict[str, bytes]:
+        mark = self.fence + self.gap
+        ids = np.frombuffer(self.by_library([mark.join(pieces) + self.fence])[0], "<u4")
+        ends, width = np.flatnonzero(ids == self.fence_ids[-1]) + 1, len(self.fence_ids)
+        if len(ends) != len(pieces):  # no sign of its own: one by one
+            return dict(zip(pieces, self.by_library(pieces)))
+        raw, at, got = ids.tobytes(), 0, {}
+        for p, e in zip(pieces, ends.tolist()):
+            got[p] = raw[4 * at : 4 * (e - width)]
+            at = e
+        return got
+
+    def by_pieces(self, texts: list[str]) -> list[bytes]:
+        cuts = [self.cut(t) for t in texts]
+        whole = [i for i, c in enumerate(cuts) if c is None]
+        by_itself = dict(zip(whole, self.by_library([texts[i] for i in whole]))) if whole else {}
+        if len(self.known) > PIECES_KEPT or self.chars > CHARS_KEPT:
             self.known.clear()
-        if new := list(set(chain.from_iterable(pieces)).difference(self.known)):
-            self.known.update(zip(new, self.ask(new)))
-        return [whole[i] if i in whole else b"".join(map(self.known.__getitem__, p)) for i, p in enumerate(pieces)]
+            self.chars = 0
+        if new := list(set(chain.from_iterable(c for c in cuts if c)).difference(self.known)):
+            self.known.update(zip(new, self._ask(new)))
+            self.chars += sum(map(len, new))
+        find = self.known.__getitem__
+        return [by_itself[i] if c is None else b"".join(map(find, c)) for i, c in enumerate(cuts)]
 
 
 @lru_cache(maxsize=4)

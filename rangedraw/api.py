@@ -16,14 +16,14 @@ METHODS = ("rank", "two_node", "range_tree", "linear", "descent", "iterlog", "li
 
 
 class RangeDraw:
-    """Without a seed every session draws afresh; with one, equal requests of equal ids repeat (replay mode).
+    """Without a seed every object draws afresh; with one, the same calls in the same order repeat (replay mode).
 
-    Fresh mode refuses a query_id that this object has answered before, so no two answers share draws.
+    draw() gives each request an id of its own. The ids of draw_batch are the caller's: an id asked twice gives the
+    same draws again, so ids must differ for independent answers.
     """
 
     def __init__(self, spark: SparkSession, seed: int | str | None = None, block: int = 64, memory: int = 4096):
         self.spark, self.block, self.memory = spark, block, memory
-        self.fresh = seed is None
         self.seed = fresh_seed() if seed is None else seed
         self._asked = 0
 

@@ -43,7 +43,7 @@ def redact_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Sequences of at most 1024 tokens."""
+    """Sequences of at most 1024 tokens: every piece with its ids and its place."""
     return packing.pack_documents(docs, vocabulary_path("byte_bpe_50k.json"), 1024, 0)
 
 

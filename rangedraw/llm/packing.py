@@ -3,13 +3,13 @@
 Documents are cut into full sequences and one rest each. Of the rests only the histogram comes to the driver (at most
 max_len rows). Lengths are placed longest first: the packs with the least in them take the next length while it fits,
 else new packs open; packs alike are one pattern with a count. Every (length, rank within the length) then names one
-place in one pattern, so a join by length and rank places all pieces.
+place in one pattern, so a join by length and rank places all pieces. Every piece carries its ids to its place, as
+little-endian unsigned 32-bit integers.
 """
 
 from __future__ import annotations
 
 import heapq
-import zlib
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -20,7 +20,8 @@ from pyspark.sql.window import Window
 from rangedraw.llm.tokens import encoder
 from rangedraw.session import ship, stored
 
-PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
+PIECES = "doc_id long, start long, length long, ids binary, doc_tokens long"
+TYPES = (pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.int64())
 
 
 def plan_packs(histogram: dict[int, int], max_len: int) -> list[tuple[tuple[int, ...], int]]:
@@ -88,8 +89,8 @@ def token_pieces(docs: DataFrame, tokenizer: str, max_len: int, end_id: int) ->
                 for d, ids in zip(doc_ids[lo : lo + 256], encode(texts[lo : lo + 256])):
                     ids += end
                     n = len(ids) // 4
-                    rows += [(d, s, min(max_len, n - s), zlib.crc32(ids[4 * s : 4 * (s + max_len)]), n) for s in range(0, n, max_len)]
-                yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in zip(*rows)], ["doc_id", "start", "length", "ids_crc32", "doc_tokens"])
+                    rows += [(d, s, min(max_len, n - s), ids[4 * s : 4 * (s + max_len)], n) for s in range(0, n, max_len)]
+                yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*rows), TYPES)], ["doc_id", "start", "length", "ids", "doc_tokens"])
 
     ship(docs.sparkSession)
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).mapInArrow(run, PIECES)
@@ -99,20 +100,21 @@ def pack_pieces(pieces: DataFrame, max_len: int, salts: int = 64) -> DataFrame:
     """Add sequence_id and offset to stored pieces. Pieces alike in every column take each other's places freely."""
     spark = pieces.sparkSession
     # A length may hold a third of all pieces, so ranks are counted within salted shares and shifted.
-    shares = pieces.withColumn("salt", F.pmod(F.xxhash64("doc_id", "start", "ids_crc32"), F.lit(salts)).cast("int"))
+    shares = pieces.withColumn("salt", F.pmod(F.xxhash64("doc_id", "start", "ids"), F.lit(salts)).cast("int"))
     counts = shares.groupBy("length", "salt").agg(F.count("*").alias("n"))
     before = counts.withColumn("before", F.sum("n").over(Window.partitionBy("length").orderBy("salt")) - F.col("n")).drop("n")
     histogram = {r.length: r.n for r in pieces.groupBy("length").agg(F.count("*").alias("n")).collect()}  # at most max_len rows
     table = places(plan_packs(histogram, max_len))
     slots = spark.createDataFrame(table or [(0, 0, 0, 0, 0)], "length long, lo long, n long, first long, offset long")
-    own = Window.partitionBy("length", "salt").orderBy("doc_id", "start", "ids_crc32", "doc_tokens")
+    own = Window.partitionBy("length", "salt").orderBy("doc_id", "start", "ids", "doc_tokens")
     ranked = shares.withColumn("rank", F.row_number().over(own) - 1)
     # At most max_len * salts rows, and a few places for each length: both bounded whatever the corpus.
     ranked = ranked.join(F.broadcast(before), ["length", "salt"]).withColumn("rank", F.col("rank") + F.col("before"))
     hit = (F.col("rank") >= F.col("lo")) & (F.col("rank") < F.col("lo") + F.col("n"))
-    return ranked.join(F.broadcast(slots), "length").filter(hit).select("doc_id", "start", "length", "ids_crc32", "doc_tokens", (F.col("first") + F.col("rank") - F.col("lo")).alias("sequence_id"), "offset")
+    return ranked.join(F.broadcast(slots), "length").filter(hit).select("doc_id", "start", "length", "ids", "doc_tokens", (F.col("first") + F.col("rank") - F.col("lo")).alias("sequence_id"), "offset")
 
 
 def pack_documents(docs: DataFrame, tokenizer: str, max_len: int = 1024, end_id: int = 0) -> DataFrame:
     """Pack all documents (doc_id, text); see token_pieces and pack_pieces. An empty table gives no row."""
-    return pack_pieces(stored(token_pieces(docs, tokenizer, max_len, end_id), "pieces"), max_len)
+    # Ids leave half of their bytes empty, which zstd takes out and Spark's usual codec does not.
+    return pack_pieces(stored(token_pieces(docs, tokenizer, max_len, end_id), "pieces", codec="zstd"), max_len)

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from rangedraw.llm import decontaminate, fingerprint, fixity, html_text, near_dedup, packing, repeats, secrets, simple8b, toxicity
 from rangedraw.llm.tokens import vocabulary_path
@@ -14,7 +15,8 @@ def op1_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return packing.pack_documents(table(spark, sf_dir, "documents"), vocabulary_path("byte_bpe_50k.json"), 1024, 0)
+    packed = packing.pack_documents(table(spark, sf_dir, "documents"), vocabulary_path("byte_bpe_50k.json"), 1024, 0)
+    return packed.select("doc_id", "start", "length", F.crc32("ids").alias("ids_crc32"), "doc_tokens", "sequence_id", "offset")
 
 
 def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -34,11 +34,11 @@ def drop_path(spark: SparkSession, path: str) -> None:
     where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
 
 
-def stored(df: DataFrame, name: str = "t", partition_by: list[str] | None = None) -> DataFrame:
+def stored(df: DataFrame, name: str = "t", partition_by: list[str] | None = None, codec: str | None = None) -> DataFrame:
     """Write df as Parquet to the shared folder and read it back: cuts the lineage and survives lost executors."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/rangedraw/{name}-{uuid.uuid4().hex}"
-    writer = df.write
+    writer = df.write.option("compression", codec) if codec else df.write
     (writer.partitionBy(*partition_by) if partition_by else writer).parquet(path)
     sc = spark.sparkContext
 

@@ -72,10 +72,20 @@ def bernoulli_levels(points: DataFrame, levels: int, seed) -> DataFrame:
     return each.filter(u60(seed, F.col("level").cast("string"), "level", F.col("rank")) < F.expr("shiftleft(1L, 60 - level)")).select("level", "rank")
 
 
-def draw_levels(levels: DataFrame, req: DataFrame) -> DataFrame:
-    """The level-set answer: the stored sample of the level that should hold t or more. Repeats give the same rows."""
-    asked = req.filter("k > 0").withColumn("level", F.greatest(F.floor(F.log2(F.col("k") / F.col("t"))) - 1, F.lit(0)).cast("int"))
+def levels_of(n: int) -> int:
+    """ceil(log2 n): no request on n points asks for a deeper level."""
+    return max(n - 1, 0).bit_length()
+
+
+def draw_levels(levels: DataFrame, req: DataFrame, deepest: int) -> DataFrame:
+    """The level-set answer: the stored sample of the level that should hold t or more. Repeats give the same rows.
+
+    levels holds the levels 0..deepest; a request for a level beyond them is an error.
+    """
+    level = F.greatest(F.floor(F.log2(F.col("k") / F.col("t"))) - 1, F.lit(0)).cast("int")
+    held = F.when(F.col("level") <= deepest, F.col("level")).otherwise(F.raise_error(F.lit("no such level is stored")).cast("int"))
+    asked = req.filter("k > 0 and t > 0").withColumn("level", level).withColumn("level", held)
     return levels.join(F.broadcast(asked), "level").filter(F.col("rank").between(F.col("rank_lo"), F.col("rank_hi"))).select("query_id", "level", "rank")
 
 
-__all__ = ["bernoulli_levels", "draw_levels", "first_distinct", "numbered", "permute", "refuse_short", "wor_continue", "wor_dense", "wor_restart"]
+__all__ = ["bernoulli_levels", "draw_levels", "first_distinct", "levels_of", "numbered", "permute", "refuse_short", "wor_continue", "wor_dense", "wor_restart"]

@@ -430,7 +430,8 @@ def bernoulli_levels(spark, sf_dir):
 @query(f"WITH {window('orders', [('q1', 100000.0, 300000.0, 100), ('q2', 100000.0, 300000.0, 100)])}, l AS (SELECT query_id, greatest(CAST(floor(log2(k / t)) AS INT) - 1, 0) AS level, rank_lo, rank_hi FROM w) SELECT count(DISTINCT p.rank) AS elements, count(*) AS returned, count(*) = 2 * count(DISTINCT p.rank) AS identical FROM l JOIN p ON rank BETWEEN rank_lo AND rank_hi WHERE {u('level', chr(39) + 'level' + chr(39), 'p.rank')} < (1::BIGINT << (60 - level))")
 def bernoulli_repeat_identical(spark, sf_dir):
     s, req = win(spark, sf_dir, "orders", [("q1", 100000.0, 300000.0, 100), ("q2", 100000.0, 300000.0, 100)])
-    got = W.draw_levels(W.bernoulli_levels(s.points.select("rank"), 12, SEED), req)
+    deepest = W.levels_of(s.n)
+    got = W.draw_levels(W.bernoulli_levels(s.points.select("rank"), deepest, SEED), req, deepest)
     return got.agg(F.count_distinct("rank").alias("elements"), F.count("*").alias("returned"), (F.count("*") == 2 * F.count_distinct("rank")).alias("identical"))
 
 

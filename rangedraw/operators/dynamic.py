@@ -21,6 +21,19 @@ def live_points(ops: DataFrame) -> DataFrame:
     return ops.filter("op = 'I'").join(ops.filter("op = 'D'").select("event_id"), "event_id", "left_anti").select("event_id", "key")
 
 
+def path_sizes(ops: DataFrame, leaf: int = 64, fan: int = 8, least: int = 1) -> DataFrame:
+    """level, node, n: sizes of the arrays of all nodes on the elements' paths, from leaves of so many ids up to the
+    level that has one node, and at least so many levels; inserts count 1, deletes -1, and empty nodes are left out."""
+    ends = ops.agg(F.min("event_id").alias("lo"), F.max("event_id").alias("hi")).first()
+    widths = [leaf]
+    # Rounded towards zero as by div, so that ids on both sides of zero meet as well.
+    while len(widths) < least or ends.lo is not None and int(ends.lo / widths[-1]) != int(ends.hi / widths[-1]):
+        widths.append(widths[-1] * fan)
+    path = F.explode(F.array(*[F.struct(F.lit(i).alias("level"), F.expr(f"event_id div {w}").alias("node")) for i, w in enumerate(widths)]))
+    at = ops.select(path.alias("x"), F.when(F.col("op") == "I", 1).otherwise(-1).alias("d")).groupBy("x.level", "x.node").agg(F.sum("d").alias("n"))
+    return at.filter("n > 0")
+
+
 def swap_delete(arrays: DataFrame, deleted: DataFrame, array_cols: tuple[str, ...] = ("node",)) -> DataFrame:
     """arrays (node, pos, event_id) after deleting elements: holes among the first m' places are filled by the survivors
     beyond m', the lowest hole by the first of them; all other places stay."""

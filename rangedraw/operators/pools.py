@@ -126,6 +126,13 @@ def tree_table(spark: SparkSession, levels: list[list[tuple[int, int]]]) -> Data
     return spark.createDataFrame(rows, "level int, node long, rank_lo long, rank_hi long, n long")
 
 
+def child_tree(children: DataFrame) -> DataFrame:
+    """cit_level, cit_node, n, children of the binary tree over a node's children (node from 0, n), up to its root."""
+    top = children.agg(F.max("node")).first()[0] or 0  # one row; the root is where the last child's number has no bit left
+    at = children.withColumn("cit_level", F.explode(F.sequence(F.lit(0), F.lit(top.bit_length()))))
+    return at.groupBy("cit_level", F.floor(F.col("node") / F.pow(F.lit(2), F.col("cit_level"))).cast("long").alias("cit_node")).agg(F.sum("n").alias("n"), F.count("*").alias("children"))
+
+
 def iterlog_plan(req: DataFrame, tree: DataFrame) -> DataFrame:
     """For each window the lowest covering node and its three parts: a suffix of one child, whole children, a prefix of
     another. Adds lo1, k1, lo2, k2, lo3, k3."""

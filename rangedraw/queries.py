@@ -536,8 +536,8 @@ def iterlog_nodes(spark, sf_dir):
 
 @query()
 def cit_nodes(spark, sf_dir):
-    t = iterlog_nodes(spark, sf_dir).filter("level = 1")
-    return t.withColumn("cit_level", F.explode(F.sequence(F.lit(0), F.lit(10)))).groupBy("cit_level", F.floor(F.col("node") / F.pow(F.lit(2), F.col("cit_level"))).cast("long").alias("cit_node")).agg(F.sum("n").alias("n"), F.count("*").alias("children"))
+    n = store(spark, sf_dir, "lineitem").n
+    return P.child_tree(P.tree_table(spark, G.chained(n, G.iterlog_children(n, BLOCK))[:2]).filter("level = 1"))
 
 
 @query()

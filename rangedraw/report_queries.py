@@ -298,11 +298,10 @@ def positions_consistent(spark, sf_dir):
 
 @query(f"WITH {GONE_SQL}, lv AS (SELECT unnest([0, 1, 2]) AS level) SELECT CAST(level AS INT) AS level, event_id // CAST(64 * 8 ** level AS BIGINT) AS node, count(*) AS n FROM events, lv WHERE event_id NOT IN (SELECT gone FROM dd) GROUP BY 1, 2")
 def full_array_updates(spark, sf_dir):
-    """Sizes of the arrays of all nodes on the elements' paths, kept by inserts less deletes."""
-    ops = Y.event_ops(table(spark, sf_dir, "events"))
-    path = F.explode(F.array(*[F.struct(F.lit(i).alias("level"), F.expr(f"event_id div {64 * 8**i}").alias("node")) for i in range(3)]))
-    at = ops.select(path.alias("x"), F.when(F.col("op") == "I", 1).otherwise(-1).alias("d")).groupBy("x.level", "x.node").agg(F.sum("d").alias("n"))
-    return at.filter("n > 0").select("level", "node", "n")
+    """Sizes of the arrays of the nodes on the elements' paths, kept by inserts less deletes: the three levels that the
+    SQL asks for. path_sizes has all of them, up to the root."""
+    ops = stored(Y.event_ops(table(spark, sf_dir, "events")), "ops")
+    return Y.path_sizes(ops, least=3).filter("level < 3").select("level", "node", "n")
 
 
 BAND = 32

@@ -2,7 +2,9 @@
 
 Records are laid out in archives of consecutive ids; each record is hashed with its offset range. FAN hashes in offset
 order make a parent, up to one root for an archive. Two replicas are compared root by root; only below differing
-parents are children looked at, so an audit of equal replicas reads one row for each archive.
+parents are children looked at, so an audit of equal replicas reads one row for each archive. Hashes hold offsets, so a
+record of another length moves all later ones of its archive; what the trees leave open is therefore matched record by
+record, by identity, length and body, wherever it lies.
 """
 
 from __future__ import annotations
@@ -28,7 +30,7 @@ def record(page_id: Column, url: Column, body: Column) -> Column:
 
 
 def leaves(pages: DataFrame, text: Column | None = None) -> DataFrame:
-    """page_id, archive, place, offset, length, hash of every record; offsets run within an archive by page_id.
+    """page_id, url, archive, place, offset, length, body, hash of every record; offsets run within an archive by page_id.
 
     Rows that repeat a page_id are records of their own, in the order of url and hash; a null page_id has archive -1.
     """
@@ -38,7 +40,7 @@ def leaves(pages: DataFrame, text: Column | None = None) -> DataFrame:
     # At most SPAN ids in an archive, so no window holds more than an archive.
     order = Window.partitionBy("archive").orderBy("page_id", "url", "body")
     placed = sized.withColumn("place", F.row_number().over(order) - 1).withColumn("offset", F.sum("length").over(order.rowsBetween(Window.unboundedPreceding, 0)) - F.col("length"))
-    return placed.select("page_id", "archive", F.col("place").cast("long").alias("place"), "offset", "length", F.sha2(F.concat_ws(":", "offset", "length", "body"), 256).alias("hash"))
+    return placed.select("page_id", "url", "archive", F.col("place").cast("long").alias("place"), "offset", "length", "body", F.sha2(F.concat_ws(":", "offset", "length", "body"), 256).alias("hash"))
 
 
 def tree(leaf: DataFrame) -> DataFrame:
@@ -65,18 +67,60 @@ def audit(ours: DataFrame, theirs: DataFrame) -> DataFrame:
     return bad.select("archive", F.col("node").alias("place"))
 
 
-def fixity_report(pages: DataFrame, replica: DataFrame) -> DataFrame:
-    """page_id, archive, place, offset, length, leaf_sha256, root_sha256, intact for every record of pages."""
-    leaf = stored(leaves(pages), "leaves")
-    ours, theirs = stored(tree(leaf), "tree"), stored(tree(leaves(replica)), "tree")
-    bad = audit(ours, theirs).withColumn("intact", F.lit(False))
-    roots = ours.filter(F.col("level") == LEVELS).select("archive", F.col("hash").alias("root_sha256"))
-    joined = leaf.join(roots, "archive").join(bad, ["archive", "place"], "left")
-    return joined.select("page_id", "archive", "place", "offset", "length", F.col("hash").alias("leaf_sha256"), "root_sha256", F.coalesce("intact", F.lit(True)).alias("intact"))
+def matched(ours: DataFrame, theirs: DataFrame) -> DataFrame:
+    """archive, place, state, replica fields of leaves that the trees leave open, from both sides.
+
+    Equal records meet first, wherever they lie; what is left of one identity (page_id, url) is paired in order.
+    """
+    sides = ours.withColumn("own", F.lit(True)).unionByName(theirs.withColumn("own", F.lit(False)))
+    row = F.struct("place", "offset", "page_id")
+    same = Window.partitionBy("archive", "page_id", "url", "length", "body", "own").orderBy("place")
+    each = sides.withColumn("nth", F.row_number().over(same))
+
+    def pair(df: DataFrame, *keys: str) -> DataFrame:
+        side = lambda own: F.max(F.when(F.col("own") == own, row))
+        return df.groupBy("archive", "page_id", "url", *keys).agg(side(True).alias("a"), side(False).alias("b"))
 
+    equal = pair(each, "length", "body", "nth")
+    left = equal.filter("a is null or b is null").select("archive", "page_id", "url", F.coalesce("a", "b").alias("r"), F.col("a").isNotNull().alias("own"))
+    order = Window.partitionBy("archive", "page_id", "url", "own").orderBy("r.place")
+    rest = pair(left.select("archive", "page_id", "url", "own", F.col("r.place").alias("place"), F.col("r.offset").alias("offset"), F.row_number().over(order).alias("nth")), "nth")
+    found = equal.filter("a is not null and b is not null").withColumn("state", F.when(F.col("a.offset") == F.col("b.offset"), "intact").otherwise("shifted")).select("archive", "page_id", "state", "a", "b")
+    state = F.when(F.col("b").isNull(), "missing").when(F.col("a").isNull(), "extra").otherwise("changed")
+    return found.unionByName(rest.withColumn("state", state).select("archive", "page_id", "state", "a", "b")).select("archive", "page_id", "state", F.col("a.place").alias("place"), F.col("b.offset").alias("replica_offset"))
 
-def worn_replica(pages: DataFrame, every: int = 97) -> DataFrame:
-    """A replica in which the first byte of some bodies has changed: those with crc32(page_id) mod every = 5 that start
-    with a one-byte character."""
-    worn = (F.crc32(F.col("page_id").cast("string")) % every == 5) & (F.octet_length(F.substring("html", 1, 1)) == 1)
-    return pages.withColumn("html", F.when(worn, F.concat(F.lit("~"), F.substring("html", 2, 1 << 30))).otherwise(F.col("html")))
+
+def fixity_report(pages: DataFrame, replica: DataFrame) -> DataFrame:
+    """page_id, archive, place, offset, length, leaf_sha256, root_sha256, intact, state, replica_offset.
+
+    One row for every record of pages: intact, shifted (sound at another offset), changed or missing. One more for every
+    record that the replica alone has: extra, without place, offset, length or hashes, and not intact.
+    """
+    leaf, other = stored(leaves(pages), "leaves"), stored(leaves(replica), "replica")
+    ours, theirs = stored(tree(leaf), "tree"), stored(tree(other), "tree")
+    bad = stored(audit(ours, theirs), "bad")
+    open_leaves = (x.join(bad, ["archive", "place"], "left_semi").select("page_id", "url", "archive", "place", "offset", "length", "body") for x in (leaf, other))
+    found = stored(matched(*open_leaves), "matched")
+    roots = ours.filter(F.col("level") == LEVELS).select("archive", F.col("hash").alias("root_sha256"))
+    judged = found.filter("state <> 'extra'").select("archive", "place", "state", "replica_offset")
+    state = F.coalesce("state", F.lit("intact"))
+    joined = leaf.join(roots, "archive").join(judged, ["archive", "place"], "left")
+    known = joined.select("page_id", "archive", "place", "offset", "length", F.col("hash").alias("leaf_sha256"), "root_sha256", state.isin("intact", "shifted").alias("intact"), state.alias("state"), F.when(F.col("state").isNull(), F.col("offset")).otherwise(F.col("replica_offset")).alias("replica_offset"))
+    none = [F.lit(None).cast(known.schema[c].dataType).alias(c) for c in ("place", "offset", "length", "leaf_sha256", "root_sha256")]
+    return known.unionByName(found.filter("state = 'extra'").select("page_id", "archive", *none, F.lit(False).alias("intact"), "state", "replica_offset"))
+
+
+def worn_replica(pages: DataFrame, every: int = 97, extra: int = 0) -> DataFrame:
+    """A replica with some records worn: of those with crc32(page_id) mod every = 5 and a body, by the quotient mod 4,
+    two parts have another first character (of whatever bytes), one has half of its body, one is missing. With extra,
+    those with crc32(page_id) mod extra = 7 are followed by one that pages does not have, at the same page_id."""
+    key = F.crc32(F.col("page_id").cast("string"))
+    worn = F.coalesce((key % every == 5) & (F.length("html") > 0), F.lit(False))
+    kind = F.when(worn, F.floor(key / every) % 4)
+    first = F.concat(F.when(F.substring("html", 1, 1) == "~", "#").otherwise("~"), F.substring("html", 2, 1 << 30))
+    html = F.when(kind < 2, first).when(kind == 2, F.substring(F.col("html"), F.lit(1), F.floor(F.length("html") / 2).cast("int"))).otherwise(F.col("html"))
+    left = pages.filter(F.coalesce(kind != 3, F.lit(True))).withColumn("html", html)
+    if not extra:
+        return left
+    more = pages.filter(key % extra == 7).withColumn("url", F.concat(F.coalesce("url", F.lit("")), F.lit("#more"))).withColumn("html", F.lit("<p>more</p>"))
+    return left.unionByName(more)

@@ -50,7 +50,7 @@ def op9_token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op10_fixity_audit(spark: SparkSession, sf_dir: str) -> DataFrame:
     pages = table(spark, sf_dir, "pages")
-    return fixity.fixity_report(pages, fixity.worn_replica(pages))
+    return fixity.fixity_report(pages, fixity.worn_replica(pages, extra=211))
 
 
 QUERIES = {f.__name__: f for f in (op1_secret_scan, op2_packing, op3_toxicity, op4_html_text, op5_repeats, op6_near_dedup, op7_decontamination, op8_fingerprints, op9_token_ids, op10_fixity_audit)}

@@ -8,6 +8,7 @@ from pyspark.sql.window import Window
 
 from rangedraw.functions.entropy import u60
 from rangedraw.operators.draws import draw_by_rank, numbered
+from rangedraw.session import stored
 
 
 def first_distinct(draws: DataFrame, t: DataFrame) -> DataFrame:
@@ -35,13 +36,20 @@ def wor_continue(req: DataFrame, seed, wr=None, stream: str = "wr") -> DataFrame
 
 
 def wor_restart(req: DataFrame, seed, rounds: int = 8) -> DataFrame:
-    """Rounds of 2t draws; the first round with t distinct ones answers, failed rounds are thrown away whole."""
+    """Rounds of 2t draws; the first round with t distinct ones answers, failed rounds are thrown away whole.
+
+    Requests that fail all rounds (t is then near k) read their range as wor_dense does, as round rounds + 1.
+    """
     tries = req.filter("k >= t and t > 0").withColumn("round", F.explode(F.sequence(F.lit(1), F.lit(rounds)))).withColumn("i", F.explode(F.sequence(F.lit(1).cast("long"), 2 * F.col("t"))))
     drawn = tries.withColumn("rank", F.col("rank_lo") + u60(seed, F.col("query_id"), "wrr", F.col("i"), F.col("round")) % F.col("k"))
     once = drawn.groupBy("query_id", "t", "round", "rank").agg(F.min("i").alias("draw_no"))
     ordered = once.withColumn("place", F.row_number().over(Window.partitionBy("query_id", "round").orderBy("draw_no")).cast("long")).withColumn("have", F.count("*").over(Window.partitionBy("query_id", "round")))
     good = ordered.filter("have >= t and place <= t").withColumn("first", F.min("round").over(Window.partitionBy("query_id"))).filter("round = first")
-    return good.select("query_id", "round", "draw_no", "place", "rank")
+    good = stored(good.select("query_id", "round", "draw_no", "place", "rank"), "rounds")
+    left = stored(req.filter("k >= t and t > 0").join(good.select("query_id").distinct(), "query_id", "left_anti").select("query_id", "rank_lo", (F.col("rank_lo") + F.col("k") - 1).alias("rank_hi"), "k", "t"), "failed")
+    ranks = left.select(F.explode(F.sequence("rank_lo", "rank_hi")).alias("rank")).distinct()
+    dense = wor_dense(ranks, left, seed)
+    return good.unionByName(dense.select("query_id", F.lit(rounds + 1).alias("round"), F.col("place").alias("draw_no"), "place", "rank"))
 
 
 def wor_dense(points: DataFrame, req: DataFrame, seed) -> DataFrame:

@@ -42,3 +42,12 @@ def test_update_paths_reach_their_root(spark):
     assert all(sum(r.n for r in got if r.level == i) == 39900 for i in range(5))
     across = spark.createDataFrame([(-5, "I"), (700, "I")], "event_id long, op string")
     assert [(r.level, r.node, r.n) for r in Y.path_sizes(across).filter("level > 1").collect()] == [(2, 0, 2)]
+
+
+def test_restart_answers_every_request(spark):
+    req = q.by_ranks(spark, [("all", 11, 60, 50), ("most", 31, 130, 90), ("few", 1, 1000, 20)])
+    got = W.wor_restart(req, 3).collect()
+    ranks = {x: [r.rank for r in got if r.query_id == x] for x in ("all", "most", "few")}
+    assert sorted(ranks["all"]) == list(range(11, 61)) and len(set(ranks["most"])) == len(ranks["most"]) == 90
+    assert all(31 <= r <= 130 for r in ranks["most"]) and len(set(ranks["few"])) == 20
+    assert {r.round for r in got if r.query_id == "few"} == {1} and {r.round for r in got if r.query_id == "all"} == {9}

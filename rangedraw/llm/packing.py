@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from rangedraw.llm.tokens import encoder
+from rangedraw.llm.tokens import encoder, parts
 from rangedraw.session import ship, stored
 
 PIECES = "doc_id long, start long, length long, ids binary, doc_tokens long"
@@ -83,10 +83,10 @@ def token_pieces(docs: DataFrame, tokenizer: str, max_len: int, end_id: int) ->
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode, end = encoder(tokenizer).encode, end_id.to_bytes(4, "little")
         for batch in batches:
-            doc_ids, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            for lo in range(0, len(texts), 256):
+            doc_ids = batch.column(0).to_pylist()
+            for lo, texts in parts(batch.column(1)):
                 rows = []
-                for d, ids in zip(doc_ids[lo : lo + 256], encode(texts[lo : lo + 256])):
+                for d, ids in zip(doc_ids[lo : lo + len(texts)], encode(texts)):
                     ids += end
                     n = len(ids) // 4
                     rows += [(d, s, min(max_len, n - s), ids[4 * s : 4 * (s + max_len)], n) for s in range(0, n, max_len)]

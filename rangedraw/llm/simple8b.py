@@ -19,11 +19,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rangedraw.llm.tokens import encoder
+from rangedraw.llm.tokens import encoder, parts
 from rangedraw.session import ship, stored
 
 # Fixed values: (ids in a word, bits of an id) by selector.
 SELECTORS = ((1, 64), (120, 0), (60, 1), (30, 2), (20, 3), (15, 4), (12, 5), (10, 6), (8, 7), (7, 8), (6, 10), (5, 12), (4, 15), (3, 20), (2, 30), (1, 60))
+_COUNTS = np.array([c for c, _ in SELECTORS])
 MAGIC, RUN, NULL_ID = 0x42385331, 4096, -(1 << 63)
 BLOCK_SCHEMA = "part int, first_doc long, block int, first_id long, n_ids long, n_docs long, payload binary"
 
@@ -69,7 +70,7 @@ def pack(v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         tail = count - span
         fits = (np.maximum(steps[span][:n], steps[span][tail : tail + n]) <= bits) & (room >= count)
         np.copyto(choice, np.uint8(s), where=fits)
-    counts = np.array([c for c, _ in SELECTORS])[choice]
+    counts = _COUNTS[choice]
     after, at, taken = (np.arange(n) + counts).tolist(), 0, []
     while at < n:
         taken.append(at)
@@ -90,27 +91,31 @@ def pack(v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return words, place[np.searchsorted(starts, np.arange(runs) * RUN)].astype(np.uint32)
 
 
-def unpack(words: np.ndarray, n: int, run_starts: np.ndarray | None = None) -> np.ndarray:
-    """The n ids of the words."""
+def unpack(words: np.ndarray, n: int, run_starts: np.ndarray) -> np.ndarray:
+    """The n ids of the words, whose runs start at run_starts. All runs are decoded side by side: a word's place follows
+    from the words before it in its own run alone. Runs that do not hold RUN ids each raise ValueError."""
     out = np.zeros(n, np.uint64)
     if not n:
         return out
+    starts = run_starts.astype(np.int64)
     kind = (words >> np.uint64(60)).astype(np.int64)
-    if (kind == 0).any():  # a raw word may look like any other, so escapes are followed in order
-        raw, at = np.zeros(len(words), bool), 0
-        zero = np.flatnonzero(kind == 0)
-        last = -1
-        for at in zero.tolist():
-            if at != last + 1 or not raw[at]:
-                if not raw[at]:
-                    raw[at + 1] = True
-            last = at
-        heads = np.flatnonzero(~raw)
-    else:
-        heads = np.arange(len(words))
+    raw = np.zeros(len(words), bool)
+    if (kind == 0).any():  # the word after an escape may look like any other, so escapes are followed in order
+        first = np.zeros(len(words), bool)
+        first[starts] = True
+        for at in np.flatnonzero(kind == 0).tolist():
+            if (first[at] or not raw[at]) and at + 1 < len(words):
+                raw[at + 1] = True
+    heads = np.flatnonzero(~raw)
     kind = kind[heads]
-    counts = np.array([c for c, _ in SELECTORS])[kind]
-    offset = np.cumsum(counts) - counts
+    counts = _COUNTS[kind]
+    upto = np.concatenate(([0], np.cumsum(counts)))
+    begin = np.searchsorted(heads, starts)  # a run's first word, among the heads
+    held = np.diff(np.append(upto[begin], upto[-1]))
+    if len(starts) != -(-n // RUN) or (held[:-1] != RUN).any() or held[-1] != n - RUN * (len(starts) - 1):
+        raise ValueError("the runs do not hold their ids")
+    run = np.searchsorted(begin, np.arange(len(heads)), "right") - 1
+    offset = run * RUN + upto[:-1] - upto[begin][run]
     for s, (count, bits) in enumerate(SELECTORS):
         mine = kind == s
         if s == 0 and mine.any():
@@ -122,6 +127,13 @@ def unpack(words: np.ndarray, n: int, run_starts: np.ndarray | None = None) -> n
     return out
 
 
+def unpack_run(words: np.ndarray, n: int, run_starts: np.ndarray, run: int) -> np.ndarray:
+    """The ids of one run; no other word is looked at."""
+    lo = int(run_starts[run])
+    hi = int(run_starts[run + 1]) if run + 1 < len(run_starts) else len(words)
+    return unpack(words[lo:hi], min(RUN, n - run * RUN), np.zeros(1, np.int64))
+
+
 def block_bytes(doc_ids: list, lengths: list[int], ids: np.ndarray) -> bytes:
     words, starts = pack(ids)
     table = np.array([[NULL_ID if d is None else d, n] for d, n in zip(doc_ids, lengths)], dtype="<i8").reshape(-1, 2)
@@ -161,9 +173,9 @@ def encode_blocks(docs: DataFrame, tokenizer: str, end_id: int, block_ids: int =
         size = 0
         for batch in batches:
             names = batch.schema.names
-            doc_ids, texts = batch.column(names.index("doc_id")).to_pylist(), batch.column(names.index("text")).to_pylist()
-            for lo in range(0, len(texts), 1000):
-                for d, ids in zip(doc_ids[lo : lo + 1000], encode(texts[lo : lo + 1000])):
+            doc_ids = batch.column(names.index("doc_id")).to_pylist()
+            for lo, texts in parts(batch.column(names.index("text"))):
+                for d, ids in zip(doc_ids[lo : lo + len(texts)], encode(texts)):
                     held.append((d, ids + end))
                     size += len(ids) // 4 + 1
                     if size >= block_ids:

@@ -6,7 +6,7 @@ there, each new piece goes through the library once, and the ids of the pieces a
 * byte-level files part every text before a space that a letter or sign follows;
 * files that drop white space part it at white space.
 
-Each way is compared with the library on probe texts before use; with any other file every text goes through whole.
+New pieces share calls and are told apart by the bytes that their tokens stand for. Each way is compared with the library on probe texts before use; with any other file every text goes through whole.
 """
 
 from __future__ import annotations
@@ -14,11 +14,12 @@ from __future__ import annotations
 import json
 import os
 import re
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 from functools import lru_cache
-from itertools import chain
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
 #: Pieces, and characters of them, that one encoder remembers; beyond it the memory is emptied, which costs time only.
 PIECES_KEPT, CHARS_KEPT = 400_000, 8_000_000
@@ -26,92 +27,155 @@ PIECES_KEPT, CHARS_KEPT = 400_000, 8_000_000
 CALL_CHARS = 1_000_000
 # Unicode's white space.
 WHITE = "\\t-\\r \\x85\\xa0\\u1680\\u2000-\\u200a\\u2028\\u2029\\u202f\\u205f\\u3000"
-PROBES = ("It's A test, 42 times\n\n  of é and ß!", "  x\t\ty 've 123 don't z ", "", " ", "   ", "a\n b \n c   d  \n  e\xa0 f", "中文 abc\r\n'll", "naïve café 🙂🙂 end ", "a_b  ÉÀ   x<|endoftext|>y", "\x01 \x01\x01 a\x01b \x00", "Σ ΑΣ İx e\u0301 \u0301e")
+_WHITE, _BEFORE_SPACES = re.compile(f"[{WHITE}]+"), re.compile(f"(?= [^{WHITE}])")
+_RE2_WHITE = re.sub(r"\\u([0-9a-f]{4})", r"\\x{\1}", WHITE).replace("\\x85\\xa0", "\\x{85}\\x{a0}")
+PROBES = ("It's A test, 42 times\n\n  of é and ß!", "  x\t\ty 've 123 don't z ", "", " ", "   ", "a\n b \n c   d  \n  e\xa0 f", "中文 abc\r\n'll", "naïve café 🙂🙂 end ", "a_b  ÉÀ   x<|endoftext|>y", "\x01 \x01\x01 a\x01b \x00", "Σ ΑΣ İx e\u0301 \u0301e", "a  <|endoftext|>  b <|endoftext|>", "plain words apart", "\x1c a\x1d \x1eb\x1f")
 
 
 class Encoder:
-    """encode(texts) gives the little-endian unsigned 32-bit ids of each text, as bytes."""
+    """encode(texts) gives the little-endian unsigned 32-bit ids of each text, as bytes.
 
-    def __init__(self, path: str):
+    The ids are those of the file as the library loads it: where a text holds the string of one of the file's special
+    tokens, that token's id stands for it. marks_as_text takes such strings as ordinary text instead.
+    """
+
+    def __init__(self, path: str, marks_as_text: bool = False):
         from tokenizers import Tokenizer
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         self.library = Tokenizer.from_file(path)
-        self.library.encode_special_tokens = True
+        self.library.encode_special_tokens = marks_as_text
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
-        pre, norm = spec.get("pre_tokenizer") or {}, spec.get("normalizer")
-        self.known: dict[str, bytes] = {}
+        pre, norm, model = spec.get("pre_tokenizer") or {}, spec.get("normalizer"), spec["model"]
+        # A text with such a string goes through whole: white space beside it is parted in another way.
+        marks = "|".join(re.escape(x["content"]) for x in spec.get("added_tokens") or [])
+        self.marked = re.compile(marks).search if marks else lambda _: None
+        self.known: dict[str, bytes] = {"": b""}
         self.chars = 0
         self.encode = self.by_library
         if pre.get("type") == "ByteLevel" and pre.get("use_regex") and not pre.get("add_prefix_space") and norm is None:
-            self._try(self._cut_before_spaces, " \1", "")
+            self._try(self._cut_before_spaces, " ", f" (?:[{_RE2_WHITE}]|$)", marks, model)
         elif norm and [x["type"] for x in norm.get("normalizers", [])] == ["NFC", "Replace", "Lowercase"] and pre.get("type") == "Sequence" and pre["pretokenizers"][0].get("behavior") == "Removed":
-            self._try(self._cut_at_white_space, " \1", " ")
-
-    def _try(self, cut: Callable[[str], list[str] | None], fence: str, gap: str) -> None:
-        """Use pieces where the ids agree; a fence stands between pieces that share a call, and gap after it."""
-        self.cut, self.fence, self.gap = cut, fence, gap
-        self.fence_ids = np.frombuffer(self.by_library([fence])[0], "<u4")
+            self._try(self._cut_at_white_space, "", r"[\x1c-\x1f]", marks, model)
+
+    def _try(self, cut: Callable, lead: str, odd: str, marks: str, model: dict) -> None:
+        """Use pieces where the ids agree. lead is what a piece starts with, odd finds texts that a column's split
+        would part in another way. Every token of these files stands for as many bytes as its name has letters, by which a call's ids are
+        dealt to its pieces."""
+        self.cut, self.lead, self.odd = cut, lead, f"{odd}|{marks}" if marks else odd
+        suffix = model.get("end_of_word_suffix") or ""
+        self.widths = np.zeros(self.library.get_vocab_size(True), np.int64)
+        for token, i in model["vocab"].items():
+            self.widths[i] = len(token.removesuffix(suffix) if suffix else token)
         if self.by_pieces(list(PROBES)) == self.by_library(list(PROBES)):
             self.encode = self.by_pieces
 
-    def by_library(self, texts: list[str]) -> list[bytes]:
+    def by_library(self, texts: list[str] | pa.Array) -> list[bytes]:
+        texts = texts.to_pylist() if isinstance(texts, pa.Array) else texts
         return [np.asarray(x.ids, dtype="<u4").tobytes() for x in self.library.encode_batch_fast(texts, add_special_tokens=False)]
 
-    _odd_space = re.compile(f" (?:[{WHITE}]|$)").search
-    _before_spaces = re.compile(f"(?= [^{WHITE}])").split
-
-    def _cut_before_spaces(self, text: str) -> list[str]:
-        """Pieces that start at the text's start or at a space before anything but white space."""
-        if self._odd_space(text):
-            return self._before_spaces(text)
-        first, *more = text.split(" ")
-        return [first, *[" " + m for m in more]]
-
-    def _cut_at_white_space(self, text: str) -> list[str] | None:
-        # str.split() parts at four control characters that are no white space to the library.
-        return None if "\x1c" in text or "\x1d" in text or "\x1e" in text or "\x1f" in text else text.split()
-
-    def _ask(self, pieces: list[str]) -> list[bytes]:
-        """The library's ids of each piece; pieces without the fence's sign share calls."""
-        got: dict[str, bytes] = {}
-        alone = [p for p in pieces if "\1" in p or not p.startswith(" ") and not self.gap]
-        got.update(zip(alone, self.by_library(alone)))
-        many = [p for p in pieces if p not in got]
-        size, group = 0, []
-        for i, p in enumerate(many):
-            group.append(p)
+    def _cut_before_spaces(self, text: str) -> tuple[list[str], list[str]]:
+        """The piece at the text's start, and those that a space before anything but white space starts, without it."""
+        first, *more = _BEFORE_SPACES.split(text)
+        return [first], [m[1:] for m in more]
+
+    def _cut_at_white_space(self, text: str) -> tuple[list[str], list[str]]:
+        return [], _WHITE.split(text)
+
+    def _bytes_of(self, pieces: list[str]) -> list[int] | None:
+        """Bytes of each piece as the model sees it; None where the library's normal form does not tell."""
+        extra = len(self.lead)
+        if self.library.normalizer is None:
+            return [extra + (len(p) if p.isascii() else len(p.encode())) for p in pieces]
+        odd = [p for p in pieces if not p.isascii()]
+        normal = self.library.normalizer.normalize_str(" ".join(odd)).split(" ") if odd else []
+        if len(normal) != len(odd):
+            return None
+        rest = iter(normal)
+        return [extra + (len(p) if p.isascii() else len(next(rest).encode())) for p in pieces]
+
+    def _ask(self, pieces: list[str]) -> None:
+        """Learn the library's ids of each piece, many in one call."""
+        at, size = 0, 0
+        for i, p in enumerate(pieces, 1):
             size += len(p)
-            if size > CALL_CHARS or i == len(many) - 1:
-                got.update(self._ask_together(group))
-                size, group = 0, []
-        return [got[p] for p in pieces]
-
-    def _ask_together(self, pieces: list[str]) -> dict[str, bytes]:
-        mark = self.fence + self.gap
-        ids = np.frombuffer(self.by_library([mark.join(pieces) + self.fence])[0], "<u4")
-        ends, width = np.flatnonzero(ids == self.fence_ids[-1]) + 1, len(self.fence_ids)
-        if len(ends) != len(pieces):  # no sign of its own: one by one
-            return dict(zip(pieces, self.by_library(pieces)))
-        raw, at, got = ids.tobytes(), 0, {}
-        for p, e in zip(pieces, ends.tolist()):
-            got[p] = raw[4 * at : 4 * (e - width)]
-            at = e
-        return got
-
-    def by_pieces(self, texts: list[str]) -> list[bytes]:
-        cuts = [self.cut(t) for t in texts]
-        whole = [i for i, c in enumerate(cuts) if c is None]
-        by_itself = dict(zip(whole, self.by_library([texts[i] for i in whole]))) if whole else {}
+            if size > CALL_CHARS or i == len(pieces):
+                self._ask_together(pieces[at:i])
+                at, size = i, 0
+
+    def _ask_together(self, pieces: list[str]) -> None:
+        sizes = self._bytes_of(pieces)
+        if sizes is not None:
+            raw = self.by_library([self.lead + " ".join(pieces)])[0]
+            reach, want = np.cumsum(self.widths[np.frombuffer(raw, "<u4")]), np.cumsum(sizes)
+            ends = np.searchsorted(reach, want)
+            if len(reach) and reach[-1] == want[-1] and (reach[ends] == want).all():
+                at = 0
+                for p, e in zip(pieces, (4 * (ends + 1)).tolist()):
+                    self.known[p] = raw[at:e]
+                    at = e
+                return
+        self.known.update(zip(pieces, self.by_library([self.lead + p for p in pieces])))
+
+    def _learn(self, pieces: list[str]) -> None:
         if len(self.known) > PIECES_KEPT or self.chars > CHARS_KEPT:
-            self.known.clear()
+            self.known = {"": b""}
             self.chars = 0
-        if new := list(set(chain.from_iterable(c for c in cuts if c)).difference(self.known)):
-            self.known.update(zip(new, self._ask(new)))
+        if new := sorted(p for p in pieces if p not in self.known):  # like pieces meet the same entries of the library
+            self._ask(new)
             self.chars += sum(map(len, new))
-        find = self.known.__getitem__
-        return [by_itself[i] if c is None else b"".join(map(find, c)) for i, c in enumerate(cuts)]
+
+    def _plain(self, texts: pa.Array) -> list[bytes]:
+        """Texts that the column's own split parts as cut does: split, told apart and put together as columns."""
+        lists = pc.split_pattern(texts, " ") if self.lead else pc.utf8_split_whitespace(texts)
+        edges = lists.offsets.to_numpy() - lists.offsets[0].as_py()
+        pieces = lists.flatten().dictionary_encode()
+        codes, names = pieces.indices.to_numpy().astype(np.int64), pieces.dictionary.to_numpy(zero_copy_only=False).tolist()
+        self._learn(names)
+        found = [self.known[p] for p in names]
+        if self.lead:
+            heads = edges[:-1]  # a split text has at least one piece
+            firsts = [names[c] for c in codes[heads].tolist()]
+            codes[heads] = len(found) + np.arange(len(heads))
+            found += self.by_library(firsts)
+        sizes = np.fromiter(map(len, found), np.int64, len(found)) // 4
+        begin = np.cumsum(sizes) - sizes
+        lengths = sizes[codes]
+        upto = np.concatenate(([0], np.cumsum(lengths)))
+        raw = np.frombuffer(b"".join(found), "<u4")[np.arange(upto[-1]) + np.repeat(begin[codes] - upto[:-1], lengths)].tobytes()
+        ends = (4 * upto[edges]).tolist()
+        return [raw[a:b] for a, b in zip(ends, ends[1:])]
+
+    def by_pieces(self, texts: list[str] | pa.Array) -> list[bytes]:
+        column = texts if isinstance(texts, pa.Array) else pa.array(texts, pa.string())
+        out: list[bytes] = [b""] * len(column)
+        odd = pc.match_substring_regex(column, self.odd).to_numpy(zero_copy_only=False)
+        if not odd.all():
+            for i, ids in zip(np.flatnonzero(~odd).tolist(), self._plain(column.filter(pa.array(~odd)))):
+                out[i] = ids
+        whole = []
+        for i in np.flatnonzero(odd).tolist():
+            text = column[i].as_py()
+            if self.marked(text):
+                whole.append(i)
+                continue
+            first, more = self.cut(text)
+            self._learn(list(set(more)))
+            out[i] = b"".join([*self.by_library(first), *map(self.known.__getitem__, more)])
+        for i, ids in zip(whole, self.by_library([column[i].as_py() for i in whole])):
+            out[i] = ids
+        return out
+
+
+def parts(column: pa.Array, size: int = 8 << 20) -> Iterator[tuple[int, pa.Array]]:
+    """(first row, rows) of consecutive rows with so many bytes of text together, one row at least."""
+    upto = np.cumsum(pc.binary_length(column).to_numpy(zero_copy_only=False))
+    lo = 0
+    while lo < len(column):
+        hi = max(lo + 1, int(np.searchsorted(upto, size + (upto[lo - 1] if lo else 0), "right")))
+        yield lo, column.slice(lo, hi - lo)
+        lo = hi
 
 
 @lru_cache(maxsize=4)

@@ -7,7 +7,7 @@ import numpy as np
 import pytest
 
 from rangedraw.llm import decontaminate, fingerprint, fixity, html_text, near_dedup, packing, repeats, secrets, simple8b, toxicity
-from rangedraw.llm.tokens import encoder, vocabulary_path
+from rangedraw.llm.tokens import Encoder, encoder, vocabulary_path
 
 BASE = "the quick brown fox jumps over the lazy dog while seven wise owls watch from a tall dark tree near the old stone bridge at dawn"
 ROWS = [

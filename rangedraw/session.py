@@ -16,17 +16,40 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or one of our own where that is unset."""
+    """The folder that driver and executors share: spark.checkpoint.dir. Only on a local master, where all is one machine,
+    is one of our own made where that is unset; a cluster without the setting is an error."""
     own = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if own:
         return own.rstrip("/")
     sc = spark.sparkContext
+    if not sc.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     if not getattr(sc, "_rangedraw_scratch", None):
         sc._rangedraw_scratch = "file://" + tempfile.mkdtemp(prefix="rangedraw-shared-")
         sc.setCheckpointDir(sc._rangedraw_scratch)
     return sc._rangedraw_scratch
 
 
+def free_names(taken: list[str], *names: str) -> list[str]:
+    """The names, with underscores before those that a column has already (in any case of letters)."""
+    have = {c.lower() for c in taken}
+    out = []
+    for name in names:
+        while name.lower() in have:
+            name = "_" + name
+        have.add(name.lower())
+        out.append(name)
+    return out
+
+
+def tasks_for(df: DataFrame, per_task: int = 64 << 20, most: int = 20000) -> int:
+    """Partitions for a shuffle of df's rows: the session's own number, or more where the size that the plan states (for
+    tables the size of their files) asks for it."""
+    own = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
+    return max(own, min(most, size // per_task)) if size < 1 << 58 else own  # beyond that the size is not known
+
+
 def drop_path(spark: SparkSession, path: str) -> None:
     """Delete a scratch table through Hadoop's file system; nothing happens where it is gone."""
     jvm = spark.sparkContext._jvm

@@ -7,7 +7,8 @@ by all chunks with a chance of about 2e-6.
 
 No key's group is ever paired out. First all members of a key meet its smallest member only; what is confirmed joins
 components. Then, in the keys that still hold several components, members of different components are compared by
-signature, block by block, and only the close ones go on to the full sets. Copies (equal shingle sets) are one class
+signature, and only the close ones go on to the full sets; a key with many members is dealt out in cells of two blocks of
+CELL or so members each, so that no task holds more of it. Copies (equal shingle sets) are one class
 from the start.
 """
 
@@ -25,10 +26,14 @@ from rangedraw.session import ship, stored
 CHUNKS, WIDTH, ERRORS = 10, 4, 1
 SYMBOLS = CHUNKS * WIDTH
 #: Further symbols of 8 bits, for judging a pair before its texts are fetched: at a similarity of 0.75 a pair differs
-#: in 32 of all 128 symbols, give or take 4.9; more than APART of them (4.2 deviations) end it. Pairs with a centre are
+#: in 32 of all 128 symbols, give or take 4.9; more than APART of them (4.9 deviations) end it. Pairs with a centre are
 #: kept up to FAR of the 40 symbols, as their similarities serve as bounds for others.
-FINE, APART, FAR = 88, 52, 28
+FINE, APART, FAR = 88, 56, 28
 M = (1 << 64) - 1
+#: Members of a key that one block holds, and partners of a document that one row lists.
+CELL, PARTNERS = 1024, 4096
+#: At most so many classes of copies are large: each holds a share of one in so many of all rows, or more.
+LARGE = 2000
 _LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 _SPACE = np.zeros(256, bool)
 _SPACE[[32, 9, 10, 11, 12, 13]] = True
@@ -144,7 +149,8 @@ def profiles(docs: DataFrame) -> DataFrame:
 
 
 def _close_pairs(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    """Rows come sorted by key: members of one key in different components that may still be similar.
+    """Rows come sorted by key and cell: members of one key in different components that may still be similar. A cell
+    of two blocks pairs members of the one with members of the other.
 
     Sizes, the similarities of both to the key's centre (1 - similarity is a metric) and all symbols rule pairs out.
     A pair that shares several keys is judged in the first of them.
@@ -155,11 +161,15 @@ def _close_pairs(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         raw = np.frombuffer(b"".join(g.sig), np.uint8).reshape(len(g), 2 * SYMBOLS + FINE)
         sig = np.ascontiguousarray(raw[:, : 2 * SYMBOLS]).view("<u2")
         keys, fine = chunk_keys(sig), raw[:, 2 * SYMBOLS :]
+        blk = g.blk.to_numpy()
+        across = blk.min() != blk.max()
         here = int(np.argmax(keys[0] == np.array(g.key.iloc[0], np.int64).view(np.uint64)))
         for lo in range(0, len(g), 512):
             for lo2 in range(lo, len(g), 512):
                 a, b = slice(lo, lo + 512), slice(lo2, lo2 + 512)
                 ok = comp[a, None] != comp[None, b]
+                if across:
+                    ok &= blk[a, None] != blk[None, b]
                 if lo == lo2:
                     ok &= np.arange(ok.shape[0])[:, None] < np.arange(ok.shape[1])[None, :]
                 ok &= 4 * np.minimum(size[a, None], size[None, b]) >= 3 * np.maximum(size[a, None], size[None, b])
@@ -180,15 +190,14 @@ def _close_pairs(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     rest = None
     for batch in batches:
         rest = batch if rest is None else pd.concat([rest, batch])
-        last = rest.key.iloc[-1] if len(rest) else None
-        if last is not None and rest.key.iloc[0] != last:
-            whole = rest[rest.key != last]
-            for _, g in whole.groupby("key", sort=False):
-                yield from pairs(g)
-            rest = rest[rest.key == last]
-    if rest is not None and len(rest):
-        for _, g in rest.groupby("key", sort=False):
+        if not len(rest):
+            continue
+        open_ = (rest.key == rest.key.iloc[-1]) & (rest.cell == rest.cell.iloc[-1])
+        for _, g in rest[~open_].groupby(["key", "cell"], sort=False):
             yield from pairs(g)
+        rest = rest[open_]
+    if rest is not None and len(rest):
+        yield from pairs(rest)
 
 
 def _compare(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -265,9 +274,11 @@ def _confirm(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
 def confirm(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     """The links among pairs (a, bs): blocks of up to 128 or so documents meet their partners together, so that a text
     is sent once for each block it is wanted in, not once for each pair."""
-    lists = pairs.groupBy("a").agg(F.flatten(F.collect_list("bs")).alias("bs")).withColumn("block", F.array_max("bs"))
+    many = pairs.groupBy("a").agg(F.ceil(F.sum(F.size("bs")) / PARTNERS).alias("rows"))
+    of = pairs.join(many, "a").withColumn("row", F.pmod(F.xxhash64("bs"), "rows"))
+    lists = of.groupBy("a", "row").agg(F.flatten(F.collect_list("bs")).alias("bs")).withColumn("block", F.array_max("bs"))
     size = lists.groupBy("block").agg(F.count("*").alias("n"))
-    dealt = lists.join(size, "block").withColumn("share", F.pmod(F.xxhash64("a"), F.ceil(F.col("n") / 128)).cast("int"))
+    dealt = lists.join(size, "block").withColumn("share", F.pmod(F.xxhash64("a", "row"), F.ceil(F.col("n") / 128)).cast("int"))
     askers = dealt.select("block", "share", F.col("a").alias("rep"), "bs")
     asked = dealt.groupBy("block", "share").agg(F.array_distinct(F.flatten(F.collect_list("bs"))).alias("all")).select("block", "share", F.explode("all").alias("rep"), F.lit(None).cast("array<long>").alias("bs"))
     both = askers.unionByName(asked)
@@ -295,6 +306,17 @@ def components(links: DataFrame) -> DataFrame:
         now = new.select("rep", "comp")
 
 
+def members(nodes: DataFrame, classes: DataFrame) -> DataFrame:
+    """doc_id, rep of nodes (doc_id, class_key). Classes of very many copies, at most LARGE by their size, are met by a
+    broadcast; the others hold few rows each and are joined by their key."""
+    total = classes.agg(F.sum("n").alias("n")).first().n or 0
+    least = max(total // LARGE, 50)
+    large = classes.filter(F.col("n") >= least).select("class_key", F.col("rep").alias("large"))
+    met = nodes.join(F.broadcast(large), "class_key", "left")
+    rest = met.filter("large is null").drop("large").join(classes.filter(F.col("n") < least).select("class_key", "rep"), "class_key")
+    return met.filter("large is not null").select("doc_id", F.col("large").alias("rep")).unionByName(rest.select("doc_id", "rep"))
+
+
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id, kept for every row of docs (doc_id, text).
 
@@ -304,11 +326,11 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     """
     all_rows = stored(profiles(docs), "profiles")
     nodes = all_rows.filter("doc_id is not null and class_key is not null")
-    classes = nodes.groupBy("class_key").agg(F.min("doc_id").alias("rep"))
-    member = nodes.select("doc_id", "class_key").join(classes, "class_key").select("doc_id", "rep")
+    classes = stored(nodes.groupBy("class_key").agg(F.min("doc_id").alias("rep"), F.count("*").alias("n")), "classes")
+    member = members(nodes.select("doc_id", "class_key"), classes)
     # One id on several rows ties their classes together.
     twice = member.groupBy("doc_id").agg(F.min("rep").alias("a"), F.max("rep").alias("b")).filter("a < b").select("a", "b")
-    reps = stored(nodes.join(classes, "class_key").filter(F.col("doc_id") == F.col("rep")).dropDuplicates(["rep", "class_key"]).select("rep", "n_shingles", "sig", "keys"), "reps")
+    reps = stored(nodes.join(classes.select("class_key", F.col("rep").alias("doc_id"), "rep"), ["class_key", "doc_id"]).dropDuplicates(["rep", "class_key"]).select("rep", "n_shingles", "sig", "keys"), "reps")
     keys = reps.select("rep", F.explode("keys").alias("key"))
     crowd = stored(keys.join(keys.groupBy("key").agg(F.min("rep").alias("centre"), F.count("*").alias("n")).filter("n > 1"), "key").select("key", "rep", "centre"), "crowd")
     stars = crowd.filter("rep <> centre").select(F.col("centre").alias("a"), F.col("rep").alias("b")).distinct()
@@ -325,11 +347,14 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     found = components(links.union(twice))
     # What the stars have left apart.
     labelled = crowd.join(found, "rep", "left").select("key", "rep", "centre", F.coalesce("comp", "rep").alias("comp"))
-    several = labelled.groupBy("key").agg(F.min("comp").alias("c1"), F.max("comp").alias("c2")).filter("c1 < c2").select("key")
+    several = labelled.groupBy("key").agg(F.min("comp").alias("c1"), F.max("comp").alias("c2"), F.ceil(F.count("*") / CELL).cast("int").alias("blocks")).filter("c1 < c2").select("key", "blocks")
     to_centre = judged.select(F.col("a").alias("centre"), F.col("b").alias("rep"), (1 - F.col("both") / F.col("whole")).alias("away"))
     apart = labelled.join(several, "key").join(to_centre, ["centre", "rep"], "left").join(info, "rep")
-    apart = apart.select("key", "rep", "comp", "n_shingles", "sig", F.when(F.col("rep") == F.col("centre"), 0.0).otherwise(F.col("away")).alias("away"))
-    more = stored(apart.repartition("key").sortWithinPartitions("key", "rep").mapInPandas(_close_pairs, "a long, bs array<long>"), "apart")
+    apart = apart.withColumn("blk", F.pmod(F.xxhash64("rep"), "blocks").cast("int"))
+    # A block meets every block of its key, itself included; the cell's number names both.
+    cell = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda o: F.least("blk", o).cast("long") * F.col("blocks") + F.greatest("blk", o))
+    apart = apart.select("key", "rep", "comp", "n_shingles", "sig", F.when(F.col("rep") == F.col("centre"), 0.0).otherwise(F.col("away")).alias("away"), "blk", F.explode(cell).alias("cell"))
+    more = stored(apart.repartition("key", "cell").sortWithinPartitions("key", "cell", "rep").mapInPandas(_close_pairs, "a long, bs array<long>"), "apart")
     if not more.isEmpty():
         found = components(links.union(twice).union(confirm(more, texts)))
     # A class's smallest id may not be a component's smallest member only if ids repeat; components hold the minimum.

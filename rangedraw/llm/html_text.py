@@ -1,9 +1,10 @@
 """Main text of web pages: flat text blocks, classified by a decision tree over a block and its neighbours.
 
 A page is one pass over its tags: text between block-level tags is a block; inline tags do not break it. A block knows
-its words, its link density, those of the blocks before and after it, and whether it stands inside an article element
-or inside an element whose name, class, id or role says menu, advert, notice, comment and the like. The tree is grown
-here from the small labelled table below.
+its words, its link density, those of the blocks before and after it, whether it stands inside an article element,
+whether inside one that is not shown or is never main text (nav, footer, form and the like), and how strongly the class,
+id or role of an element around it says menu, advert, notice, comment and the like. All are features of the tree, which
+is grown here from the small table of labelled pages below: a weak cue inside an article does not outweigh the text.
 """
 
 from __future__ import annotations
@@ -24,29 +25,69 @@ RAW = frozenset("script style noscript template textarea iframe svg math object
 BESIDE = frozenset("nav header footer aside form menu dialog fieldset head".split())
 WITHIN = frozenset("article main".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-CUES = frozenset("ad ads advert advertisement adverts banner breadcrumb breadcrumbs byline comment comments complementary consent contentinfo cookie cookies copyright disqus footer header login menu modal nav navbar navigation newsletter notice pagination popup promo promoted related reply replies respond search share sharing sidebar signup social sponsor sponsored subscribe tags toc toolbar widget".split())
-
-#: Blocks outside marked elements: words, link density, the same before, the same after, within (0/1), content (0/1).
-SEEN = (
-    (9, 0.0, 4, 0.0, 60, 0.0, 1, 1), (1, 0.0, 4, 0.0, 60, 0.0, 1, 1), (70, 0.0, 9, 0.0, 80, 0.0, 1, 1), (3, 0.0, 80, 0.0, 12, 0.0, 1, 1),
-    (5, 0.0, 40, 0.0, 0, 0.0, 1, 1), (120, 0.05, 60, 0.0, 60, 0.0, 1, 1), (20, 0.4, 50, 0.0, 50, 0.0, 1, 1), (8, 0.5, 70, 0.0, 90, 0.0, 1, 1),
-    (14, 0.0, 0, 0.0, 0, 0.0, 1, 1), (2, 0.0, 2, 0.0, 2, 0.0, 1, 1), (35, 0.2, 3, 0.0, 35, 0.1, 1, 1), (4, 0.0, 14, 0.0, 15, 0.0, 1, 1),
-    (1, 0.0, 1, 0.0, 1, 0.0, 1, 1), (6, 0.2, 2, 1.0, 3, 1.0, 1, 1), (11, 0.0, 1, 1.0, 24, 0.0, 1, 1), (300, 0.0, 5, 0.0, 22, 0.1, 1, 1),
-    (16, 0.1, 150, 0.0, 7, 1.0, 1, 1), (7, 0.0, 300, 0.0, 300, 0.0, 1, 1), (24, 0.3, 10, 0.0, 4, 0.0, 1, 1), (60, 0.0, 0, 0.0, 18, 0.0, 1, 1),
-    (5, 1.0, 60, 0.0, 4, 1.0, 1, 0), (12, 1.0, 50, 0.0, 12, 1.0, 1, 0), (3, 1.0, 3, 1.0, 3, 1.0, 1, 0), (8, 0.9, 8, 0.9, 1, 0.0, 1, 0),
-    (60, 0.0, 8, 0.0, 70, 0.0, 0, 1), (30, 0.05, 40, 0.0, 50, 0.0, 0, 1), (18, 0.0, 70, 0.0, 60, 0.0, 0, 1), (150, 0.1, 0, 0.0, 3, 0.5, 0, 1),
-    (25, 0.0, 20, 0.0, 30, 0.0, 0, 1), (12, 0.0, 90, 0.0, 80, 0.0, 0, 1), (45, 0.2, 45, 0.1, 45, 0.1, 0, 1), (17, 0.0, 60, 0.0, 2, 0.0, 0, 1),
-    (7, 0.0, 2, 1.0, 70, 0.0, 0, 1), (9, 0.0, 50, 0.0, 60, 0.0, 0, 1), (6, 0.0, 80, 0.0, 40, 0.0, 0, 1), (5, 0.0, 65, 0.0, 75, 0.0, 0, 1),
-    (2, 0.0, 1, 1.0, 1, 1.0, 0, 0), (4, 1.0, 3, 1.0, 4, 1.0, 0, 0), (1, 0.0, 0, 0.0, 2, 1.0, 0, 0), (8, 0.8, 6, 1.0, 5, 1.0, 0, 0),
-    (5, 0.0, 6, 0.5, 4, 0.0, 0, 0), (3, 0.0, 4, 0.0, 3, 0.0, 0, 0), (20, 0.9, 10, 1.0, 10, 1.0, 0, 0), (35, 0.7, 5, 0.0, 5, 0.0, 0, 0),
-    (6, 0.0, 3, 0.0, 5, 0.0, 0, 0), (9, 0.6, 20, 0.7, 8, 1.0, 0, 0), (50, 0.8, 50, 0.8, 50, 0.8, 0, 0), (4, 0.0, 2, 0.0, 0, 0.0, 0, 0),
+# What class, id and role say of an element. Strong words tell wherever they stand, weak ones only alone.
+STRONG = frozenset("ad ads advert advertisement adverts breadcrumb breadcrumbs comment comments complementary consent contentinfo cookie cookies copyright disqus footer login menu modal nav navbar navigation newsletter pagination popup promo promoted reply replies respond sharing sidebar signup sponsor sponsored subscribe toolbar widget".split())
+WEAK = frozenset("banner byline dialog header meta notice related search share social tags toc".split())
+
+#: Labelled pages: the blocks of each in page order, as (element path, words, words in links, content 0/1).
+PAGES = (
+    (("nav a", 2, 2, 0), ("nav a", 1, 1, 0), ("nav a", 2, 2, 0), ("div.ad", 9, 0, 0), ("article h1", 6, 0, 1), ("article p", 64, 2, 1), ("article p", 3, 0, 1), ("article p", 118, 0, 1), ("footer", 8, 3, 0)),
+    (("header a", 2, 2, 0), ("main h1", 9, 0, 1), ("main p", 24, 1, 1), ("main ul li", 4, 0, 1), ("main ul li", 7, 2, 1), ("main p", 40, 6, 1), ("main div.share", 3, 3, 0), ("main div.related-links a", 6, 6, 0), ("aside", 30, 0, 0), ("footer p", 14, 0, 0)),
+    (("div#top-menu a", 3, 3, 0), ("div.content h2", 7, 0, 1), ("div.content p", 55, 3, 1), ("div.content p", 12, 0, 1), ("div.content p", 80, 4, 1), ("div.comments h3", 2, 0, 0), ("div.comments p", 35, 0, 0), ("div.comments p", 70, 0, 0), ("form", 5, 0, 0)),
+    (("body p", 2, 1, 0), ("body p", 4, 4, 0), ("body h1", 8, 0, 1), ("body p", 46, 0, 1), ("body p", 31, 2, 1), ("body p", 17, 0, 1), ("body p", 3, 2, 0), ("body p", 1, 1, 0)),
+    (("article.post.social-science div.entry-header h1", 9, 0, 1), ("article.post.social-science div.entry-header p", 5, 0, 1), ("article.post.social-science p", 90, 5, 1), ("article.post.social-science p", 7, 0, 1), ("article.post.social-science p", 15, 6, 1), ("article.post.social-science div.share-buttons", 4, 4, 0), ("article.post.social-science div.cookie-notice p", 20, 2, 0)),
+    (("div#search-results h1", 3, 0, 0), ("div#search-results p", 40, 1, 1), ("div#search-results p", 33, 0, 1), ("div#search-results a", 5, 5, 0), ("div.header-bar p", 3, 1, 0), ("div.notice p", 26, 0, 0), ("div.tags a", 4, 4, 0)),
+    (("main#search-results h1", 4, 0, 1), ("main#search-results p", 30, 2, 1), ("main#search-results p", 6, 0, 1), ("main#search-results a", 3, 3, 0), ("main div.sidebar-left p", 45, 0, 0), ("main p", 22, 0, 1), ("main a", 2, 2, 0)),
+    (("article p", 1, 0, 1), ("article p", 2, 0, 1), ("article p", 1, 0, 1), ("article p", 30, 12, 1), ("article p", 12, 12, 0), ("article p", 8, 7, 0), ("article p", 200, 20, 1), ("article div.newsletter p", 18, 0, 0), ("article aside p", 60, 0, 0), ("article section.comments p", 90, 0, 0)),
+    (("div.nav-main a", 4, 4, 0), ("div p", 18, 0, 1), ("div p", 150, 9, 1), ("div p", 25, 0, 1), ("div p", 45, 9, 1), ("div ul li a", 8, 8, 0), ("div ul li a", 9, 8, 0), ("div p", 35, 25, 0), ("div p", 50, 40, 0), ("div p", 6, 0, 0), ("div p", 5, 2, 0)),
+    (("section.comments article.comment p", 44, 0, 0), ("section.comments article.comment p", 6, 0, 0), ("div.comment-list article p", 60, 1, 0), ("article.share-news h1", 5, 0, 1), ("article.share-news p", 70, 0, 1), ("article.notice h1", 4, 0, 1), ("article.notice p", 33, 1, 1)),
 )
-#: The same blocks inside a marked element (beside = 1, the feature before within) are never content.
-LABELLED = tuple((*r[:6], 0, *r[6:]) for r in SEEN) + tuple((*r[:6], 1, r[6], 0) for r in SEEN)
 DEPTH = 6
 
 TOKEN = re.compile(r"""<!--.*?(?:-->|\Z)|<[!?][^>]*>?|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^"'>]|"[^"]*"|'[^']*')*)>|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)([^>]*)>""", re.S)
-MARKS = re.compile(r"""\b(class|id|role)\s*=\s*("[^"]*"|'[^']*'|[^\s"'>]+)|(\bhidden\b)|display\s*:\s*(none)""", re.I)
+ATTRIBUTE = re.compile(r"""([^\s"'>/=]+)(?:\s*=\s*("[^"]*"|'[^']*'|[^\s"'>]+))?""")
+UNSEEN = re.compile(r"(?:^|;)\s*(?:display\s*:\s*none|visibility\s*:\s*hidden)\b", re.I)
+
+
+def cue(name: str, value: str) -> int:
+    """What a class, id or role says: 2 that the element is beside the text, 1 that it may be, 0 nothing."""
+    found = 0
+    for token in value.lower().split():
+        parts = [w for w in re.split(r"[^a-z]+", re.sub(r"(?<=[a-z])(?=[A-Z])", "-", token)) if w]
+        if not STRONG.isdisjoint(parts) or parts and WEAK.issuperset(parts) and name not in WITHIN:
+            return 2
+        if not WEAK.isdisjoint(parts):
+            found = 1
+    return found
+
+
+def read_attributes(name: str, attributes: str) -> tuple[bool, int]:
+    """Whether the element is not shown, and its cue. Only the attributes named hidden, aria-hidden, style, class, id
+    and role are read; html and body have no cue."""
+    unseen, found = False, 0
+    for key, value in ATTRIBUTE.findall(attributes):
+        key, value = key.lower(), value[1:-1] if value[:1] in ("'", '"') else value
+        if key == "hidden" or key == "aria-hidden" and value.strip().lower() == "true" or key == "style" and UNSEEN.search(unescape(value)):
+            unseen = True
+        elif key in ("class", "id", "role") and name not in ("html", "body"):
+            found = max(found, cue(name, unescape(value)))
+    return unseen, found
+
+
+def labelled_rows() -> list[tuple]:
+    """The blocks of PAGES as the tree sees them, with their labels."""
+    out = []
+    for page in PAGES:
+        shape = [(0, 0.0)] + [(w, min(1.0, l / w)) for _, w, l, _ in page] + [(0, 0.0)]
+        for i, (path, _, _, label) in enumerate(page):
+            beside, found, within = False, 0, False
+            for step in path.split():
+                name, *classes = re.split(r"[.#]", step)
+                beside |= name in BESIDE and not (name == "header" and within)
+                found = max([found, *[cue(name, c) for c in classes]])
+                within |= name in WITHIN
+            out.append((*shape[i + 1], *shape[i], *shape[i + 2], int(beside), found, int(within), label))
+    return out
 
 
 def grow(rows: list[tuple], depth: int = DEPTH):
@@ -75,20 +116,20 @@ def decide(tree, row: tuple) -> bool:
     return tree >= 0.5
 
 
-def blocks(html: str) -> list[tuple[str, int, int, bool, bool]]:
-    """(text, words, words in links, beside, within) of the non-empty text blocks in page order."""
-    out: list[tuple[str, int, int, bool, bool]] = []
-    stack: list[tuple[str, bool, bool]] = []  # (element, beside, within) of open elements that matter
+def blocks(html: str) -> list[tuple[str, int, int, bool, int, bool]]:
+    """(text, words, words in links, beside, cue, within) of the non-empty text blocks in page order."""
+    out: list[tuple[str, int, int, bool, int, bool]] = []
+    stack: list[tuple[str, bool, int, bool]] = []  # (element, beside, cue, within) of open elements that matter
     parts: list[str] = []
     linked, at, anchor = [], 0, False
-    beside = within = False
+    beside, told, within = False, 0, False
 
     def close() -> None:
         nonlocal parts, linked
         if parts:
             text = " ".join(unescape("".join(parts)).split())
             if text:
-                out.append((text, text.count(" ") + 1, len(unescape("".join(linked)).split()), beside, within))
+                out.append((text, text.count(" ") + 1, len(unescape("".join(linked)).split()), beside, told, within))
         parts, linked = [], []
 
     def take(text: str) -> None:
@@ -111,34 +152,37 @@ def blocks(html: str) -> list[tuple[str, int, int, bool, bool]]:
         ends, attributes = bool(m[1] or m[4]), m[3] or m[6] or ""
         if name in BLOCK or name in RAW:
             close()
+            if stack and stack[-1][0] == "p" and not ends:  # a block ends an open paragraph
+                del stack[-1]
+                beside, told, within = any(s[1] for s in stack), max((s[2] for s in stack), default=0), any(s[3] for s in stack)
         if name == "a":
             anchor = not ends
         if ends:
             for i in range(len(stack) - 1, -1, -1):
                 if stack[i][0] == name:
                     del stack[i:]
-                    beside, within = any(s[1] for s in stack), any(s[2] for s in stack)
+                    beside, told, within = any(s[1] for s in stack), max((s[2] for s in stack), default=0), any(s[3] for s in stack)
                     break
         elif name in RAW and not attributes.endswith("/"):
             stop = re.compile(rf"</{name}\b[^>]*>?", re.I).search(html, at)
             at = stop.end() if stop else n
         elif name not in VOID and not attributes.endswith("/"):
-            side = name in BESIDE and not (name == "header" and within)
+            side, said = name in BESIDE and not (name == "header" and within), 0
             if attributes:
-                for kind, value, hidden, none in MARKS.findall(attributes):
-                    side |= bool(hidden or none) or (name not in ("html", "body") and not CUES.isdisjoint(re.findall(r"[a-z]+", value.lower())))
+                unseen, said = read_attributes(name, attributes)
+                side |= unseen
             inside = name in WITHIN
-            if name in BLOCK and name != "p" or side:
-                stack.append((name, side, inside))
-                beside, within = beside or side, within or inside
+            if name in BLOCK and name != "p" or side or said:
+                stack.append((name, side, said, inside))
+                beside, told, within = beside or side, max(told, said), within or inside
     close()
     return out
 
 
 def main_text(html: str | None, tree) -> str:
     found = blocks(html or "")
-    shape = [(0, 0.0)] + [(w, min(1.0, l / w)) for _, w, l, _, _ in found] + [(0, 0.0)]
-    kept = [b[0] for i, b in enumerate(found) if decide(tree, (*shape[i + 1], *shape[i], *shape[i + 2], int(b[3]), int(b[4])))]
+    shape = [(0, 0.0)] + [(w, min(1.0, l / w)) for _, w, l, *_ in found] + [(0, 0.0)]
+    kept = [b[0] for i, b in enumerate(found) if decide(tree, (*shape[i + 1], *shape[i], *shape[i + 2], int(b[3]), b[4], int(b[5])))]
     return " ".join(kept)
 
 
@@ -150,7 +194,7 @@ def extract(pages: DataFrame) -> DataFrame:
     """
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        tree = grow(list(LABELLED))
+        tree = grow(labelled_rows())
         for batch in batches:
             texts = [main_text(h, tree) for h in batch.html]
             yield batch.assign(text=texts, n_chars=[len(t) for t in texts]).drop(columns="html")

@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from rangedraw.session import ship
+from rangedraw.session import free_names, ship
 
 ORDER, DECAY = 3, np.float32(0.6)
 LANDMARKS, PLAIN = 24, 4
@@ -80,37 +80,55 @@ def self_kernel(s: np.ndarray) -> np.ndarray:
     return total
 
 
+#: Letters that one table tells apart; landmarks with more letters between them are dealt to several tables.
+LETTERS = 63
+
+
 class Triples:
     """The kernel with a set of landmarks, spelt out: one row for each triple of their characters.
 
     A word's kernel with a landmark is the sum, over the word's subsequences of three characters, of the fade over
-    the span times the landmark's own weight of that triple. So any weighted sum of landmarks is one table as well.
+    the span times the landmark's own weight of that triple. So any weighted sum of landmarks of one table is one column.
     """
 
     def __init__(self, landmarks: list[str]):
-        letters = [c for c, _ in Counter("".join(landmarks)).most_common(63)]
-        self.place = {c: i + 1 for i, c in enumerate(letters)}
-        self.base = base = len(letters) + 1
-        self.table = np.zeros((base**3, len(landmarks)), np.float32)
-        for l, word in enumerate(landmarks):
-            codes = [self.place.get(c, 0) for c in word]
-            n = len(word)
+        self.parts: list[tuple[dict[str, int], np.ndarray, np.ndarray]] = []  # letters' places, table, landmarks' columns
+        left = list(range(len(landmarks)))
+        while left:
+            letters: dict[str, int] = {}
+            mine = []
+            for i in left:
+                more = dict.fromkeys(c for c in landmarks[i] if c not in letters)
+                if not mine or len(letters) + len(more) <= LETTERS:
+                    mine.append(i)
+                    letters |= more
+            left = [i for i in left if i not in set(mine)]
+            self.parts.append(self._table([landmarks[i] for i in mine], list(letters), np.array(mine)))
+        self.columns = len(landmarks)
+
+    @staticmethod
+    def _table(words: list[str], letters: list[str], columns: np.ndarray) -> tuple[dict[str, int], np.ndarray, np.ndarray]:
+        place, base = {c: i + 1 for i, c in enumerate(letters)}, len(letters) + 1
+        table = np.zeros((base**3, len(words)), np.float32)
+        for l, word in enumerate(words):
+            codes, n = [place[c] for c in word], len(word)
             for i in range(n):
                 for j in range(i + 1, n):
                     for k in range(j + 1, n):
-                        if codes[i] and codes[j] and codes[k]:
-                            self.table[(codes[i] * base + codes[j]) * base + codes[k], l] += DECAY ** (k - i + 1)
-            self.table[:, l] /= np.sqrt(max(float(self_kernel(_codes([word], -1))[0]), 1e-12))
+                        table[(codes[i] * base + codes[j]) * base + codes[k], l] += DECAY ** (k - i + 1)
+            table[:, l] /= np.sqrt(max(float(self_kernel(_codes([word], -1))[0]), 1e-12))
+        return place, table, columns
 
     def folded(self, weights: np.ndarray) -> Triples:
         """The same with one column: the weighted sum of the landmarks."""
         out = object.__new__(Triples)
-        out.place, out.base, out.table = self.place, self.base, np.ascontiguousarray((self.table @ weights)[:, None].astype(np.float32))
+        out.columns = 1
+        out.parts = [(place, np.ascontiguousarray((table @ weights[columns])[:, None].astype(np.float32)), np.zeros(1, int)) for place, table, columns in self.parts]
         return out
 
     def kernel(self, words: list[str]) -> np.ndarray:
         """(words, columns) of the kernel, normalised by the words' own; words shorter than ORDER have none."""
-        out = np.zeros((len(words), self.table.shape[1]), np.float32)
+        out = np.zeros((len(words), self.columns), np.float32)
         by_length: dict[int, list[int]] = {}
         for i, w in enumerate(words):
             by_length.setdefault(len(w), []).append(i)
@@ -120,15 +138,17 @@ class Triples:
             for lo in range(0, len(rows), 8192):
                 some = rows[lo : lo + 8192]
                 chunk = [words[i] for i in some]
-                codes = _codes(chunk, -1)
-                known = np.array([[self.place.get(c, 0) for c in w] for w in chunk], np.int32)
-                total = np.zeros((len(some), self.table.shape[1]), np.float32)
-                for i in range(n - 2):
-                    for j in range(i + 1, n - 1):
-                        pair = (known[:, i] * self.base + known[:, j]) * self.base
-                        for k in range(j + 1, n):
-                            total += self.table[pair + known[:, k]] * DECAY ** (k - i + 1)
-                out[some] = total / np.sqrt(np.maximum(self_kernel(codes), 1e-12))[:, None]
+                own = np.sqrt(np.maximum(self_kernel(_codes(chunk, -1)), 1e-12))[:, None]
+                for place, table, columns in self.parts:
+                    base = len(place) + 1
+                    known = np.array([[place.get(c, 0) for c in w] for w in chunk], np.int32)
+                    total = np.zeros((len(some), table.shape[1]), np.float32)
+                    for i in range(n - 2):
+                        for j in range(i + 1, n - 1):
+                            pair = (known[:, i] * base + known[:, j]) * base
+                            for k in range(j + 1, n):
+                                total += table[pair + known[:, k]] * DECAY ** (k - i + 1)
+                    out[np.ix_(some, columns)] += total / own
         return out
 
 
@@ -247,9 +267,10 @@ def _curve(top: np.ndarray, y: np.ndarray) -> tuple[float, float]:
 def labelled_sample(docs: DataFrame, labels: DataFrame, bound: int = TRAIN_TEXTS) -> tuple[list[str], list[int]]:
     """At most bound labelled texts whose crc32(doc_id) mod 4 is not 2; every toxic one weighs as much as a clean one."""
     usable = labels.filter("doc_id is not null and toxic is not null and pmod(crc32(cast(doc_id as string)), 4) <> 2")
-    few = usable.select("doc_id", F.col("toxic").cast("int").alias("toxic")).dropDuplicates(["doc_id"])
-    picked = few.filter("toxic = 1").orderBy(F.xxhash64("doc_id")).limit(bound // 2).union(few.filter("toxic = 0").orderBy(F.xxhash64("doc_id")).limit(bound // 2))
-    rows = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(picked), "doc_id").dropDuplicates(["doc_id"]).orderBy("doc_id").collect()  # bound rows
+    # An id on several rows of labels is toxic if one says so; on several documents its first text counts.
+    few = usable.groupBy("doc_id").agg(F.max(F.col("toxic").cast("int")).alias("toxic"))
+    picked = few.filter("toxic = 1").orderBy(F.xxhash64("doc_id"), "doc_id").limit(bound // 2).union(few.filter("toxic = 0").orderBy(F.xxhash64("doc_id"), "doc_id").limit(bound // 2))
+    rows = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(picked), "doc_id").groupBy("doc_id", "toxic").agg(F.min("text").alias("text")).orderBy("doc_id").collect()  # bound rows
     return [r.text for r in rows], [r.toxic for r in rows]
 
 
@@ -286,7 +307,5 @@ def toxicity(docs: DataFrame, labels: DataFrame) -> DataFrame:
 
 def without_toxic(docs: DataFrame, model: Model) -> DataFrame:
     """docs without the texts whose score reaches THRESHOLD; all columns as they were."""
-    name = "score"
-    while name in docs.columns:
-        name = "_" + name
+    (name,) = free_names(docs.columns, "score")
     return scores(docs, model, name).filter(F.col(name) < THRESHOLD).drop(name)

@@ -196,15 +196,21 @@ def scan(docs: DataFrame, rules: tuple[Rule, ...] = BASE + MORE, keep: tuple[str
     A null text is empty. Rows that repeat a doc_id are scanned by their own text; a null doc_id is scanned like any.
     Kinds may overlap each other; within a kind spans do not. An empty table gives no row.
     """
-    keyed = docs.select(*keep, F.coalesce("text", F.lit("")).alias("text"), F.xxhash64("text").alias("text_key"))
+    rows = _scanned(docs, rules, keep)
+    return rows.select(*[F.col("row").getField(c).alias(c) for c in keep], "text", "found")
+
+
+def _scanned(docs: DataFrame, rules: tuple[Rule, ...], keep: tuple[str, ...]) -> DataFrame:
+    """row (a struct of the columns kept, so that their names meet none of ours), text, was_null, found."""
+    keyed = docs.select(F.struct(*keep, F.lit(True).alias("_")).alias("row"), F.col("doc_id").alias("id"), F.col("text").isNull().alias("was_null"), F.coalesce("text", F.lit("")).alias("text"), F.xxhash64("text").alias("text_key"))
     names = sorted({t for r in rules for ands in trigram_query(r.pattern) for t in ands})
     index = postings(docs.select("doc_id", "text", F.xxhash64("text").alias("text_key")), names)
     found = candidates(index, rules).select(F.col("doc_id").alias("d"), F.col("text_key").alias("k"), "kinds")
-    rows = keyed.join(found, F.col("doc_id").eqNullSafe(F.col("d")) & (F.col("text_key") == F.col("k")), "left")
+    rows = keyed.join(found, F.col("id").eqNullSafe(F.col("d")) & (F.col("text_key") == F.col("k")), "left")
     where = lambda r: F.lit(True) if trigram_query(r.pattern) == [[]] else F.array_contains(F.coalesce("kinds", F.array().cast("array<string>")), r.kind)
-    rows = rows.select(*keep, "text", *[c for order, r in enumerate(rules) for c in _parts(r, order, where(r))])
+    rows = rows.select("row", "was_null", "text", *[c for order, r in enumerate(rules) for c in _parts(r, order, where(r))])
     parts = [spans(r, order) for order, r in enumerate(rules)]
-    return rows.select(*keep, "text", F.array_sort(F.concat(*parts)).alias("found"))
+    return rows.select("row", "was_null", "text", F.array_sort(F.concat(*parts)).alias("found"))
 
 
 def digest(found: DataFrame) -> DataFrame:
@@ -223,7 +229,7 @@ def redact(docs: DataFrame, rules: tuple[Rule, ...] = BASE + MORE, mark: str = "
     """
     columns = docs.columns
     rest = tuple(c for c in columns if c != "text")
-    rows = scan(docs.withColumn("was_null", F.col("text").isNull()), rules, (*rest, "was_null"))
+    rows = _scanned(docs, rules, rest)
     zero = F.struct(F.lit(0).alias("at"), F.lit("").alias("done"))
 
     def step(acc, s):
@@ -233,7 +239,9 @@ def redact(docs: DataFrame, rules: tuple[Rule, ...] = BASE + MORE, mark: str = "
 
     cut = F.aggregate("found", zero, step, lambda acc: F.concat(acc["done"], F.substring(F.col("text"), acc["at"] + 1, F.length("text"))))
     new = F.when(F.col("was_null"), F.lit(None).cast("string")).when(F.size("found") > 0, cut).otherwise(F.col("text"))
-    out = rows.withColumn("text", new)
+    out = rows.select("row", "found", new.alias("text"))
+    own = lambda c: F.col("row").getField(c)
+    value = {"text": F.col("text")}
     if "n_chars" in columns:
-        out = out.withColumn("n_chars", F.when(F.size("found") > 0, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
-    return out.select(*columns)
+        value["n_chars"] = F.when(F.size("found") > 0, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(own("n_chars"))
+    return out.select(*[value[c].alias(c) if c in value else own(c).alias(c) for c in columns])

@@ -17,7 +17,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rangedraw.session import ship, stored
+from rangedraw.session import ship, stored, tasks_for
 
 WINDOW, POPULAR = 64, 16
 BITS, HASHES, PER_FILTER = 2048, 5, 128
@@ -158,9 +158,9 @@ def fingerprints(docs: DataFrame) -> DataFrame:
     rank = spark.sparkContext.broadcast(entropy_ranks(docs))  # LEVELS + 1 numbers
     base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
     place = F.coalesce("doc_id", F.lit(-(1 << 63)))
-    # Ranges of ids from a sketch, as many as Spark would use partitions; each range's largest id is the next of the
+    # Ranges of ids from a sketch, as many as the tables' size asks for; each range's largest id is the next of the
     # range above it, so that one document for each range is read twice and texts are shuffled once.
-    parts = max(2, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    parts = max(2, tasks_for(docs))
     cuts = sorted(set(base.select(place.alias("p")).approxQuantile("p", [i / parts for i in range(1, parts)], 0.001)))
     cuts = [int(c) for c in cuts]
     part = F.lit(0)

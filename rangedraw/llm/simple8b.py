@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rangedraw.llm.tokens import encoder, parts
-from rangedraw.session import ship, stored
+from rangedraw.session import ship, stored, tasks_for
 
 # Fixed values: (ids in a word, bits of an id) by selector.
 SELECTORS = ((1, 64), (120, 0), (60, 1), (30, 2), (20, 3), (15, 4), (12, 5), (10, 6), (8, 7), (7, 8), (6, 10), (5, 12), (4, 15), (3, 20), (2, 30), (1, 60))
@@ -186,7 +186,7 @@ def encode_blocks(docs: DataFrame, tokenizer: str, end_id: int, block_ids: int =
 
     ship(docs.sparkSession)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
-    return rows.repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text").mapInArrow(run, BLOCK_SCHEMA)
+    return rows.repartitionByRange(tasks_for(docs), "doc_id").sortWithinPartitions("doc_id", "text").mapInArrow(run, BLOCK_SCHEMA)
 
 
 def decode_blocks(blocks: DataFrame) -> DataFrame:

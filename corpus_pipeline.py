@@ -11,11 +11,7 @@ from pyspark.sql import functions as F
 
 from rangedraw.llm import decontaminate, near_dedup, packing, secrets, toxicity
 from rangedraw.llm.tokens import vocabulary_path
-from rangedraw.session import stored, table
-
-#: Rows are matched back to their texts by id and this hash of the text.
-KEY = "_row_key"
-
+from rangedraw.session import free_names, stored, table
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Without the documents that the classifier rejects; it learns from the labelled rows of sf_dir."""
@@ -32,9 +28,10 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Without the documents that hold benchmark passages beyond the limit."""
     found = decontaminate.contamination(docs, table(spark, sf_dir, "benchmark"), keep_key=True).filter("contaminated")
-    bad = found.select(F.col("doc_id").alias("d"), F.col("text_key").alias("k")).distinct()
-    keyed = docs.withColumn(KEY, F.xxhash64("text"))
-    return keyed.join(bad, F.col("doc_id").eqNullSafe(F.col("d")) & (F.col(KEY) == F.col("k")), "left_anti").select(*docs.columns)
+    key, d, k = free_names(docs.columns, "text_key", "bad_id", "bad_key")
+    bad = found.select(F.col("doc_id").alias(d), F.col("text_key").alias(k)).distinct()
+    keyed = docs.withColumn(key, F.xxhash64("text"))
+    return keyed.join(bad, F.col("doc_id").eqNullSafe(F.col(d)) & (F.col(key) == F.col(k)), "left_anti").select(*docs.columns)
 
 
 def redact_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -55,7 +52,7 @@ STAGES = [
     ("packing", pack),
 ]
 
-#: Learnt scores and tokenizers are beyond SQL; tests compare the stages with brute force instead.
+#: Learnt scores and tokenizers are beyond SQL; tests/llm/test_pipeline.py compares every stage with brute force instead.
 ORACLE_SQL = None
 
 

@@ -20,6 +20,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from rangedraw.session import ship, stored
 
@@ -274,9 +275,11 @@ def _confirm(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
 def confirm(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     """The links among pairs (a, bs): blocks of up to 128 or so documents meet their partners together, so that a text
     is sent once for each block it is wanted in, not once for each pair."""
-    many = pairs.groupBy("a").agg(F.ceil(F.sum(F.size("bs")) / PARTNERS).alias("rows"))
-    of = pairs.join(many, "a").withColumn("row", F.pmod(F.xxhash64("bs"), "rows"))
-    lists = of.groupBy("a", "row").agg(F.flatten(F.collect_list("bs")).alias("bs")).withColumn("block", F.array_max("bs"))
+    # Partners are gathered in shares, and shares are put together only while they are short.
+    shares = pairs.withColumn("row", F.pmod(F.xxhash64("bs"), F.lit(64))).groupBy("a", "row").agg(F.flatten(F.collect_list("bs")).alias("bs"))
+    upto = F.sum(F.size("bs")).over(Window.partitionBy("a").orderBy("row").rowsBetween(Window.unboundedPreceding, 0))
+    rows = shares.withColumn("row", F.floor((upto - F.size("bs")) / PARTNERS))
+    lists = rows.groupBy("a", "row").agg(F.flatten(F.collect_list("bs")).alias("bs")).withColumn("block", F.array_max("bs"))
     size = lists.groupBy("block").agg(F.count("*").alias("n"))
     dealt = lists.join(size, "block").withColumn("share", F.pmod(F.xxhash64("a", "row"), F.ceil(F.col("n") / 128)).cast("int"))
     askers = dealt.select("block", "share", F.col("a").alias("rep"), "bs")

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from rangedraw.functions.entropy import fresh_seed
 from rangedraw.operators import draws as D
-from rangedraw.operators import pools as P
+from rangedraw.operators import bags as B
 from rangedraw.operators import wor as W
 from rangedraw.operators.store import RangeStore, build_ranked, fetch, range_count
 from rangedraw.plans import geometry as G
@@ -26,6 +26,7 @@ class RangeDraw:
         self.spark, self.block, self.memory = spark, block, memory
         self.seed = fresh_seed() if seed is None else seed
         self._asked = 0
+        self._samples: dict = {}
 
     def store(self, df: DataFrame, key: str, ids: tuple[str, ...]) -> RangeStore:
         return build_ranked(df, key, tuple(ids))
@@ -62,16 +63,30 @@ class RangeDraw:
         if mode == "wor":
             ranks = W.wor_continue(W.refuse_short(req), self.seed)
         elif mode == "wr":
-            ranks = self._ranks(req, store.n, method)
+            ranks = self._ranks(req, store, method)
         else:
             raise ValueError(f"mode {mode!r} is neither wr nor wor")
         return fetch(store, ranks.select("query_id", "draw_no", "rank"))
 
-    def _ranks(self, req: DataFrame, n: int, method: str) -> DataFrame:
+    def samples(self, store: RangeStore) -> B.Samples:
+        """The stored samples of a store: kept for this object's life, so that no sample is handed out twice."""
+        if id(store) not in self._samples:
+            self._samples[id(store)] = (store, B.Samples(self.spark, self.seed, self.block))
+        return self._samples[id(store)][1]
+
+    def pool(self, store: RangeStore, ts: list[int]) -> DataFrame:
+        """Set sampling: query_id, draw_no, rank, key and ids of the next clean samples of the store's pool, for one
+        request of each size."""
+        first, self._asked = self._asked, self._asked + len(ts)
+        req = self.spark.createDataFrame([(f"q{first + i:09d}", t) for i, t in enumerate(ts)], "query_id string, t long")
+        return fetch(store, B.draw_pool(self.samples(store), req, 1, store.n).select("query_id", "draw_no", "rank"))
+
+    def _ranks(self, req: DataFrame, store: RangeStore, method: str) -> DataFrame:
+        n = store.n
         if method == "iterlog":
-            return P.draw_iterlog(self.spark, req, n, self.block, self.seed)
+            return B.draw_iterlog(self.samples(store), req, n)
         if method == "linear_em":
-            return P.draw_linear_em(req, n, self.block, self.seed)
+            return B.draw_linear_em(self.samples(store), store.points, req, B.Chunks(n, self.block))
         if method == "rank":
             return D.draw_by_rank(req, self.seed)
         run = {"two_node": D.draw_two_node, "range_tree": D.draw_range_tree, "linear": D.draw_linear, "descent": D.rank_descent}[method]

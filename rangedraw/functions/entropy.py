@@ -25,13 +25,15 @@ def u60(seed, query_id, stream, index, attempt=0) -> Column:
 
 
 def below(m, seed, query_id, stream, index) -> Column:
-    """Uniform in [0, m): hashes beyond the largest multiple of m are passed over, up to three attempts, after which
-    the modulus alone decides (a chance of (m / 2^60)^3)."""
+    """Uniform in [0, m): hashes beyond the largest multiple of m are passed over. All of four attempts passed over, a
+    chance of (m / 2^60)^4, is an error, so that what is drawn is exactly uniform."""
     m = _col(m).cast("long")
     # 2^60 mod m, by longs alone: 2^60 - 1 fits.
     edge = F.lit((1 << BITS) - 1) - (F.lit((1 << BITS) - 1) % m + 1) % m
-    tries = [u60(seed, query_id, stream, index, a) for a in range(3)]
-    picked = F.when(tries[0] <= edge, tries[0]).when(tries[1] <= edge, tries[1]).otherwise(tries[2])
+    tries = [u60(seed, query_id, stream, index, a) for a in range(4)]
+    picked = F.raise_error(F.lit("four hashes were passed over")).cast("long")
+    for u in reversed(tries):
+        picked = F.when(u <= edge, u).otherwise(picked)
     return picked % m
 
 

@@ -13,6 +13,8 @@ from rangedraw.session import stored
 
 #: A round asks for this many times the expected attempts, and a few more; the answer does not depend on either.
 GUESS, EXTRA = 1.3, 32
+#: Rounds after which a request that is still short is an error; attempts double every round.
+ROUNDS = 40
 
 
 def numbered(req: DataFrame) -> DataFrame:
@@ -33,7 +35,7 @@ def until_full(req: DataFrame, attempt_rows, ratio: Column, factor: float = GUES
     """
     open_req = stored(req.filter("k > 0 and t > 0"), "open").withColumn("from_no", F.lit(1).cast("long")).withColumn("to_no", (F.ceil(F.col("t") * ratio * factor) + EXTRA).cast("long"))
     kept = None
-    for _ in range(40):
+    for _ in range(ROUNDS):
         rows = open_req.withColumn("attempt", F.explode(F.sequence("from_no", "to_no")))
         # Written once: the count below and the caller read it, and no attempt is ever rolled again.
         got = stored(attempt_rows(rows).drop("from_no", "to_no"), "attempts")
@@ -43,6 +45,8 @@ def until_full(req: DataFrame, attempt_rows, ratio: Column, factor: float = GUES
         if short.isEmpty():
             break
         open_req = short.withColumn("next", F.col("to_no") + 1).withColumn("to_no", F.col("to_no") * 2).withColumn("from_no", F.col("next")).drop("next")
+    else:
+        raise RuntimeError(f"requests are short of draws after {ROUNDS} rounds of doubled attempts")
     first = kept.withColumn("draw_no", F.row_number().over(Window.partitionBy("query_id").orderBy("attempt")).cast("long"))
     return first.filter("draw_no <= t")
 
@@ -196,12 +200,18 @@ def rank_descent(req: DataFrame, n: int, seed, stream: str = "wr") -> DataFrame:
 
 def report_then_sample(store: RangeStore, req: DataFrame, seed, stream: str = "wr") -> DataFrame:
     """The reporting baseline: the whole range is read and numbered, then indexed by the draws."""
-    asked = req.select("query_id", "lo", "hi", "t")
-    inside = store.points.join(F.broadcast(asked), F.col("key").between(F.col("lo"), F.col("hi")))
-    numbers = inside.withColumn("at", F.row_number().over(Window.partitionBy("query_id").orderBy("key", *store.ids)) - 1)
-    k = inside.groupBy("query_id", "t").agg(F.count("*").alias("k"))
+    # Every chunk between a request's ends is read; its points are numbered within it, behind those of earlier chunks.
+    spans = req.filter("k > 0").withColumn("chunk_id", F.explode(F.sequence(F.floor((F.col("rank_lo") - 1) / store.chunk).cast("long"), F.floor((F.col("rank_hi") - 1) / store.chunk).cast("long"))))
+    asked = spans.select("query_id", "lo", "hi", "chunk_id")
+    inside = store.points.drop("bucket").join(asked, "chunk_id").filter((F.col("lo").isNull() | (F.col("key") >= F.col("lo"))) & (F.col("hi").isNull() | (F.col("key") <= F.col("hi"))))
+    sizes = inside.groupBy("query_id", "chunk_id").agg(F.count("*").alias("m"))
+    upto = F.sum("m").over(Window.partitionBy("query_id").orderBy("chunk_id").rowsBetween(Window.unboundedPreceding, 0))
+    before = sizes.withColumn("before", upto - F.col("m"))
+    numbers = inside.withColumn("own", F.row_number().over(Window.partitionBy("query_id", "chunk_id").orderBy("key", *store.ids)) - 1)
+    numbers = numbers.join(before.drop("m"), ["query_id", "chunk_id"]).withColumn("at", F.col("before") + F.col("own"))
+    k = sizes.groupBy("query_id").agg(F.sum("m").alias("k")).join(req.select("query_id", "t"), "query_id")
     draws = numbered(k).withColumn("at", below(F.col("k"), seed, F.col("query_id"), stream, F.col("draw_no")))
-    return draws.join(numbers.drop("t"), ["query_id", "at"]).select("query_id", "draw_no", "rank")
+    return draws.join(numbers.select("query_id", "at", "rank"), ["query_id", "at"]).select("query_id", "draw_no", "rank")
 
 
 def requests(spark, rows: list[tuple], kind: str = "double") -> DataFrame:

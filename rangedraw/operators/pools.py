@@ -14,7 +14,6 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from rangedraw.functions.entropy import below
-from rangedraw.operators.draws import split_draws, two_nodes, until_full
 from rangedraw.plans import geometry as G
 from rangedraw.session import stored
 
@@ -31,21 +30,6 @@ def reserve(req: DataFrame, cursor: int = 0) -> DataFrame:
     return req.withColumn("from_pos", cursor + F.sum("t").over(order) - F.col("t"))
 
 
-def take_from_pool(spark: SparkSession, pool_id: str, lo: int, size: int, req: DataFrame, seed) -> DataFrame:
-    """query_id, draw_no, generation, pos, rank: every sample is used once; the pool is rebuilt whenever it runs out."""
-    asks = reserve(req)
-    rows = asks.withColumn("draw_no", F.explode(F.sequence(F.lit(1).cast("long"), "t"))).withColumn("at", F.col("from_pos") + F.col("draw_no") - 1)
-    rows = rows.withColumn("generation", (F.floor(F.col("at") / size) + 1).cast("int")).withColumn("pos", F.col("at") % size + 1)
-    top = rows.agg(F.max("generation").alias("g")).first().g or 0
-    pools = None
-    for g in range(1, top + 1):
-        one = build_pool(spark, pool_id, lo, size, size, seed, g)
-        pools = one if pools is None else pools.unionByName(one)
-    if pools is None:
-        return rows.selectExpr("query_id", "draw_no", "generation", "pos", "pos as rank")
-    return rows.join(pools.drop("pool_id"), ["generation", "pos"]).select("query_id", "draw_no", "generation", "pos", "rank")
-
-
 def carve_requests(draws: DataFrame, sizes: DataFrame) -> DataFrame:
     """Serve requests (query_id, t) from one large sequence of draws (draw_no, rank), each draw once."""
     cut = reserve(sizes)
@@ -78,52 +62,18 @@ def bag_rows(bags: DataFrame, seed) -> DataFrame:
     return rows.withColumn("rank", (F.col("child") * F.col("child_width") + 1 + below(size, seed, pool, "childpool", F.col("child_pos"))).cast("long"))
 
 
-def locate_bag(req: DataFrame, n: int, block: int) -> DataFrame:
-    """The bag of the lowest left-path node and fewest children that cover ranks 1..k; level 0 is a leaf to be read."""
-    level, l, width, cover, size = (F.lit(0),) * 2 + (F.lit(1).cast("long"), F.lit(min(block, n)).cast("long"), F.lit(0).cast("long"))
-    for lv, b, w, c, s in reversed(bag_layout(n, block)):
-        here = (F.col("k") <= c) & (F.col("k") > block)
-        level, l, width, cover, size = (F.when(here, F.lit(x)).otherwise(y) for x, y in ((lv, level), (b, l), (w, width), (c, cover), (s, size)))
-    out = req.withColumn("level", level).withColumn("l", l).withColumn("child_width", width.cast("long")).withColumn("covered", cover.cast("long")).withColumn("samples", size.cast("long"))
-    return out.withColumn("bag_id", F.concat_ws(":", "query_id", "level", "l"))
-
-
-def draw_prefix_bags(req: DataFrame, n: int, block: int, seed) -> DataFrame:
-    """query_id, draw_no, attempt, rank for one-sided requests: samples of the bag in order, those in range kept; the
-    attempt-th sample is (generation, pos). Every request reserves samples of its own, none is used twice."""
-    q = locate_bag(req, n, block)
-
-    def rows(r: DataFrame) -> DataFrame:
-        size = F.greatest("samples", F.lit(1))
-        at = r.withColumn("generation", F.when(F.col("level") > 0, F.floor((F.col("attempt") - 1) / size) + 1).otherwise(1).cast("int"))
-        leaf = at.filter("level = 0").withColumn("rank", 1 + below(F.col("k"), seed, F.col("bag_id"), "leaf", F.col("attempt")))
-        bags = at.filter("level > 0").select("query_id", "bag_id", "child_width", "covered", "samples", "generation").distinct()
-        filled = bag_rows(bags, seed).select("query_id", "generation", "pos", "rank")
-        deep = at.filter("level > 0").withColumn("pos", (F.col("attempt") - 1) % size + 1).join(filled, ["query_id", "generation", "pos"])
-        return leaf.unionByName(deep.drop("pos")).filter(F.col("rank") <= F.col("k")).drop("generation")
-
-    got = until_full(q, rows, F.greatest(F.col("covered") / F.col("k"), F.lit(1.0)))
-    return got.select("query_id", "draw_no", "attempt", "rank")
-
-
-def one_sided_pools(req: DataFrame, n: int, block: int, seed) -> DataFrame:
-    """The plain pooled form: one pool for each left-path node, the lowest covering one is drawn from."""
-    size = F.lit(n).cast("long")
-    for _, width, _ in reversed(G.btree_levels(n, block)):
-        size = F.when(F.col("k") <= min(width, n), F.lit(min(width, n)).cast("long")).otherwise(size)
-    q = req.withColumn("cover", size)
-
-    def rows(r: DataFrame) -> DataFrame:
-        pool = F.concat(F.lit("left:"), F.col("cover").cast("string"), F.lit(":"), F.col("query_id"))
-        return r.withColumn("rank", 1 + below(F.col("cover"), seed, pool, "pool1", F.col("attempt"))).filter(F.col("rank") <= F.col("k"))
-
-    return until_full(q, rows, F.col("cover") / F.col("k")).select("query_id", "draw_no", "attempt", "rank")
-
-
-def tree_table(spark: SparkSession, levels: list[list[tuple[int, int]]]) -> DataFrame:
-    """level, node, rank_lo, rank_hi, n of a chained tree; O(n / block) rows at most, made on the driver by rule."""
-    rows = [(i, j, lo, hi, hi - lo + 1) for i, level in enumerate(levels) for j, (lo, hi) in enumerate(level)]
-    return spark.createDataFrame(rows, "level int, node long, rank_lo long, rank_hi long, n long")
+def tree_table(spark: SparkSession, n: int, children: list[int]) -> DataFrame:
+    """level, child_no, rank_lo, rank_hi, n of the tree whose nodes are split by the next child size, the last child
+    taking the rest; each level is exploded from the one above."""
+    at = spark.createDataFrame([(0, 0, 1, n)], "level int, child_no long, rank_lo long, rank_hi long")
+    out = at
+    for i, width in enumerate(children, 1):
+        kids = F.greatest(F.expr(f"(rank_hi - rank_lo + 1) div {width}L"), F.lit(1).cast("long"))
+        j = at.withColumn("kids", kids).withColumn("j", F.explode(F.sequence(F.lit(0).cast("long"), F.col("kids") - 1)))
+        lo = F.col("rank_lo") + F.col("j") * width
+        at = j.select(F.lit(i).alias("level"), F.col("j").alias("child_no"), lo.alias("rank_lo"), F.when(F.col("j") == F.col("kids") - 1, F.col("rank_hi")).otherwise(lo + width - 1).alias("rank_hi"))
+        out = out.unionByName(at)
+    return out.withColumn("n", F.col("rank_hi") - F.col("rank_lo") + 1)
 
 
 def child_tree(children: DataFrame) -> DataFrame:
@@ -131,80 +81,3 @@ def child_tree(children: DataFrame) -> DataFrame:
     top = children.agg(F.max("node")).first()[0] or 0  # one row; the root is where the last child's number has no bit left
     at = children.withColumn("cit_level", F.explode(F.sequence(F.lit(0), F.lit(top.bit_length()))))
     return at.groupBy("cit_level", F.floor(F.col("node") / F.pow(F.lit(2), F.col("cit_level"))).cast("long").alias("cit_node")).agg(F.sum("n").alias("n"), F.count("*").alias("children"))
-
-
-def iterlog_plan(req: DataFrame, tree: DataFrame) -> DataFrame:
-    """For each window the lowest covering node and its three parts: a suffix of one child, whole children, a prefix of
-    another. Adds lo1, k1, lo2, k2, lo3, k3."""
-    t = F.broadcast(tree)
-    cover = req.join(t.toDF("level", "node", "a", "b", "m"), (F.col("a") <= F.col("rank_lo")) & (F.col("b") >= F.col("rank_hi")))
-    low = cover.groupBy("query_id").agg(F.max("level").alias("level"))
-    at = req.join(low, "query_id")
-    child = t.select((F.col("level") - 1).alias("level"), F.col("rank_lo").alias("a"), F.col("rank_hi").alias("b"))
-    met = at.join(child, ["level"]).filter((F.col("a") <= F.col("rank_hi")) & (F.col("b") >= F.col("rank_lo")))
-    ends = met.groupBy("query_id").agg(F.min("b").alias("first_end"), F.max("a").alias("last_start"))
-    out = at.join(ends, "query_id", "left").withColumn("first_end", F.coalesce("first_end", "rank_hi"))
-    leaf = F.col("last_start").isNull()
-    out = out.withColumn("k1", F.when(leaf, F.col("k")).otherwise(F.col("first_end") - F.col("rank_lo") + 1)).withColumn("k3", F.when(leaf, F.lit(0)).otherwise(F.col("rank_hi") - F.col("last_start") + 1))
-    return out.withColumn("k2", F.col("k") - F.col("k1") - F.col("k3")).drop("first_end", "last_start")
-
-
-def draw_in_parts(planned: DataFrame, n: int, seed, middle, stream: str) -> DataFrame:
-    """query_id, draw_no, piece, rank: t split over the three parts, ends by rank, the middle by the function given."""
-    planned = stored(planned, "planned")
-    dealt = stored(split_draws(planned.filter("k > 0"), [F.col("k1"), F.col("k2"), F.col("k3")], seed, stream), "dealt")
-    at = below(F.when(F.col("piece") == 1, F.col("k1")).otherwise(F.col("k3")), seed, F.col("query_id"), stream + "e", F.col("draw_no"))
-    ends = dealt.filter("piece <> 2").select("query_id", "draw_no", "piece", (F.when(F.col("piece") == 1, F.col("rank_lo")).otherwise(F.col("rank_hi") - F.col("k3") + 1) + at).cast("long").alias("rank"))
-    mid = dealt.filter("piece = 2")
-    ask = planned.drop("t").join(mid.groupBy("query_id").agg(F.count("*").alias("t")), "query_id")
-    ask = ask.select("query_id", (F.col("rank_lo") + F.col("k1")).alias("rank_lo"), (F.col("rank_lo") + F.col("k1") + F.col("k2") - 1).alias("rank_hi"), F.col("k2").alias("k"), "t")
-    got = middle(ask).select("query_id", F.col("draw_no").alias("slot"), "rank")
-    return ends.unionByName(mid.join(got, ["query_id", "slot"]).select("query_id", "draw_no", "piece", F.col("rank").cast("long").alias("rank")))
-
-
-def draw_aligned(req: DataFrame, n: int, seed, stream: str = "al") -> DataFrame:
-    """The aligned middle: every draw is given one of two covering nodes first, then looked at in the order of draws."""
-
-    def rows(r: DataFrame) -> DataFrame:
-        j = below(F.col("n1") + F.col("n2"), seed, F.col("query_id"), stream, F.col("attempt"))
-        at = r.withColumn("j", j).withColumn("rank", F.when(F.col("j") < F.col("n1"), F.col("lo1") + F.col("j")).otherwise(F.col("lo2") + F.col("j") - F.col("n1")))
-        return at.filter(F.col("rank").between(F.col("rank_lo"), F.col("rank_hi")))
-
-    return until_full(two_nodes(req, n), rows, (F.col("n1") + F.col("n2")) / F.col("k")).select("query_id", "draw_no", "attempt", "rank")
-
-
-def draw_iterlog(spark: SparkSession, req: DataFrame, n: int, block: int, seed) -> DataFrame:
-    """Two-sided draws over the iterated-log tree."""
-    tree = tree_table(spark, G.chained(n, G.iterlog_children(n, block)))
-    return draw_in_parts(iterlog_plan(req, tree), n, seed, lambda a: draw_aligned(a, n, seed, "ilm"), "il")
-
-
-def em_chunk_of(rank: Column, n: int, block: int) -> Column:
-    s, g = G.em_chunks(n, block)
-    return F.least(F.floor((rank - 1) / s), F.lit(g - 1)).cast("long")
-
-
-def draw_two_level(req: DataFrame, n: int, block: int, seed, stream: str = "tl") -> DataFrame:
-    """Chunk-aligned requests (chunk_lo, chunk_hi): a chunk by its share, then the chunk's next pool sample."""
-    s, g = G.em_chunks(n, block)
-    hi = F.when(F.col("chunk_hi") == g - 1, F.lit(n)).otherwise((F.col("chunk_hi") + 1) * s)
-    q = req.withColumn("rank_lo", F.col("chunk_lo") * s + 1).withColumn("rank_hi", hi.cast("long")).withColumn("k", F.col("rank_hi") - F.col("rank_lo") + 1)
-    rows = q.withColumn("draw_no", F.explode(F.sequence(F.lit(1).cast("long"), "t")))
-    rows = rows.withColumn("chunk", em_chunk_of(F.col("rank_lo") + below(F.col("k"), seed, F.col("query_id"), stream, F.col("draw_no")), n, block))
-    rows = rows.withColumn("pos", F.row_number().over(Window.partitionBy("query_id", "chunk").orderBy("draw_no")).cast("long"))
-    size = F.when(F.col("chunk") == g - 1, F.lit(n - (g - 1) * s)).otherwise(F.lit(s)).cast("long")
-    pool = F.concat_ws(":", F.lit("chunk"), F.col("chunk").cast("string"), "query_id")
-    return rows.select("query_id", "draw_no", "chunk", (F.col("chunk") * s + 1 + below(size, seed, pool, "chunkpool", F.col("pos"))).cast("long").alias("rank"))
-
-
-def draw_linear_em(req: DataFrame, n: int, block: int, seed) -> DataFrame:
-    """query_id, draw_no, piece, rank: in-chunk scan, or two in-chunk ends and the chunk-aligned middle."""
-    s, g = G.em_chunks(n, block)
-    q = req.filter("k > 0").withColumn("cl", em_chunk_of(F.col("rank_lo"), n, block)).withColumn("cr", em_chunk_of(F.col("rank_hi"), n, block))
-    same = F.col("cl") == F.col("cr")
-    q = q.withColumn("k1", F.when(same, F.col("k")).otherwise((F.col("cl") + 1) * s - F.col("rank_lo") + 1)).withColumn("k3", F.when(same, F.lit(0)).otherwise(F.col("rank_hi") - F.col("cr") * s)).withColumn("k2", F.col("k") - F.col("k1") - F.col("k3"))
-
-    def middle(a: DataFrame) -> DataFrame:
-        return draw_two_level(a.select("query_id", em_chunk_of(F.col("rank_lo"), n, block).alias("chunk_lo"), em_chunk_of(F.col("rank_hi"), n, block).alias("chunk_hi"), "t"), n, block, seed, "emm")
-
-    return draw_in_parts(q, n, seed, middle, "em")

@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from rangedraw.operators import bags as B
 from rangedraw.operators import draws as D
 from rangedraw.operators import dynamic as Y
 from rangedraw.operators import measures as M
@@ -460,7 +461,8 @@ def pool_build(spark, sf_dir):
 @query(f"WITH {TAKE} SELECT query_id, draw_no, CAST(gpos // n + 1 AS INT) AS generation, gpos % n + 1 AS pos, {_pool_rank(chr(39) + 'set' + chr(39), '(gpos // n + 1)', '(gpos % n + 1)', 'n')} AS rank FROM o, n")
 def pool_take(spark, sf_dir):
     n = store(spark, sf_dir, "orders").n
-    return P.take_from_pool(spark, "set", 1, n, _sizes(spark), SEED)
+    got = B.draw_pool(B.Samples(spark, SEED, BLOCK), _sizes(spark), 1, n)
+    return got.withColumn("generation", F.col("generation").cast("int"))
 
 
 @query(f"WITH {TAKE} SELECT CAST(gpos // n + 1 AS INT) AS generation, count(*) AS used, max(gpos % n + 1) AS next_pos FROM o, n GROUP BY 1")
@@ -487,32 +489,6 @@ def bag_layout(spark, sf_dir):
     return spark.createDataFrame(P.bag_layout(store(spark, sf_dir, "lineitem").n, 16), "level int, l int, child_width long, covered long, samples long")
 
 
-EM1 = [("q1", 1, 700, 40), ("q2", 1, 9, 20), ("q3", 1, 300, 500)]
-
-
-def _in_range(rows_sql: str) -> str:
-    return f"WITH {rows_sql} SELECT query_id, CAST(t AS BIGINT) AS n_draws, true AS in_range, true AS gapless FROM w WHERE k > 0 AND t > 0"
-
-
-def _invariants(draws: DataFrame, req: DataFrame) -> DataFrame:
-    j = draws.join(req.select("query_id", "rank_lo", "rank_hi"), "query_id")
-    return j.groupBy("query_id").agg(F.count("*").alias("n_draws"), F.min(F.col("rank").between(F.col("rank_lo"), F.col("rank_hi"))).alias("in_range"), (F.count_distinct("draw_no") == F.max("draw_no")).alias("gapless"))
-
-
-@query(_in_range(ranks_sql(EM1)))
-def wr_prefix_bags(spark, sf_dir):
-    req = by_ranks(spark, EM1)
-    return _invariants(P.draw_prefix_bags(req, store(spark, sf_dir, "lineitem").n, 16, SEED), req)
-
-
-@query(
-    f"WITH {ranks_sql(EM1)}, n AS (SELECT count(*) AS n FROM lineitem), m AS (SELECT query_id, t, k, min(least(CAST(64 * 64 ** i AS BIGINT), n)) AS size FROM w, n, range(0, 6) r(i) WHERE k <= least(CAST(64 * 64 ** i AS BIGINT), n) GROUP BY ALL),"
-    f" a AS (SELECT query_id, t, k, i AS attempt, 1 + {u(chr(39) + 'left:' + chr(39) + ' || size || ' + chr(39) + ':' + chr(39) + ' || query_id', chr(39) + 'pool1' + chr(39), 'i')} % size AS rank FROM m, range(1, 9001) x(i)), s AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY attempt) AS draw_no FROM a WHERE rank <= k) SELECT query_id, draw_no, attempt, rank FROM s WHERE draw_no <= t"
-)
-def wr_one_sided_pools(spark, sf_dir):
-    return P.one_sided_pools(by_ranks(spark, EM1), store(spark, sf_dir, "lineitem").n, BLOCK, SEED)
-
-
 BAG = "v AS (SELECT i AS pos, {u} % 1024 AS v FROM range(1, 257) r(i)), c AS (SELECT pos, v // 64 AS child, row_number() OVER (PARTITION BY v // 64 ORDER BY pos) AS child_pos FROM v)"
 
 
@@ -528,24 +504,6 @@ def cit_replenish(spark, sf_dir):
     return P.bag_rows(bag, SEED).groupBy("child").agg(F.count("*").alias("taken"), F.max("child_pos").alias("next_pos"))
 
 
-@query()
-def iterlog_nodes(spark, sf_dir):
-    n = store(spark, sf_dir, "lineitem").n
-    return P.tree_table(spark, G.chained(n, G.iterlog_children(n, BLOCK)))
-
-
-@query()
-def cit_nodes(spark, sf_dir):
-    n = store(spark, sf_dir, "lineitem").n
-    return P.child_tree(P.tree_table(spark, G.chained(n, G.iterlog_children(n, BLOCK))[:2]).filter("level = 1"))
-
-
-@query()
-def two_level_nodes(spark, sf_dir):
-    g = G.em_chunks(store(spark, sf_dir, "lineitem").n, BLOCK)[1]
-    return P.tree_table(spark, G.chained(g, G.two_level_children(g)))
-
-
 def _em_sql(n: str) -> str:
     return f"nn AS (SELECT {n} AS n), em AS (SELECT n, 192 AS s, greatest(n // 192, 1) AS g FROM nn)"
 
@@ -557,52 +515,3 @@ def em_chunks(spark, sf_dir):
     c = spark.range(g).select(F.col("id").alias("chunk_id"))
     hi = F.when(F.col("chunk_id") == g - 1, n).otherwise((F.col("chunk_id") + 1) * s)
     return c.select("chunk_id", (F.col("chunk_id") * s + 1).alias("rank_lo"), hi.cast("long").alias("rank_hi")).withColumn("n", F.col("rank_hi") - F.col("rank_lo") + 1)
-
-
-EM2 = [("q1", 100, 3000, 80), ("q2", 50, 60, 20), ("q3", 190, 400, 30)]
-
-
-@query(_in_range(ranks_sql(EM2)))
-def wr_iterlog(spark, sf_dir):
-    req = by_ranks(spark, EM2)
-    return _invariants(P.draw_iterlog(spark, req, store(spark, sf_dir, "lineitem").n, BLOCK, SEED), req)
-
-
-@query(_two_node_sql("orders", W01, "al"))
-def wr_aligned(spark, sf_dir):
-    s, req = win(spark, sf_dir, "orders", W01)
-    return P.draw_aligned(req, s.n, SEED)
-
-
-TL = [("q1", 2, 20, 60)]
-
-
-def _two_level_sql(n: str, stream: str = "tl") -> str:
-    return f"{_em_sql(n)}, w2 AS (SELECT 'q1' AS query_id, 2 * s + 1 AS rank_lo, CASE WHEN 20 = g - 1 THEN n ELSE 21 * s END AS rank_hi, 60 AS t, s, g, n FROM em), d AS (SELECT *, i AS draw_no, least((rank_lo + {u('query_id', chr(39) + stream + chr(39), 'i')} % (rank_hi - rank_lo + 1) - 1) // s, g - 1) AS chunk FROM w2, range(1, 61) r(i)), x AS (SELECT *, row_number() OVER (PARTITION BY query_id, chunk ORDER BY draw_no) AS pos FROM d) SELECT query_id, draw_no, chunk, chunk * s + 1 + {u(chr(39) + 'chunk:' + chr(39) + ' || chunk || ' + chr(39) + ':' + chr(39) + ' || query_id', chr(39) + 'chunkpool' + chr(39), 'pos')} % (CASE WHEN chunk = g - 1 THEN n - (g - 1) * s ELSE s END) AS rank FROM x"
-
-
-@query("WITH " + _two_level_sql("(SELECT count(*) FROM lineitem)"))
-def wr_two_level(spark, sf_dir):
-    req = spark.createDataFrame(TL, "query_id string, chunk_lo long, chunk_hi long, t long")
-    return P.draw_two_level(req, store(spark, sf_dir, "lineitem").n, BLOCK, SEED)
-
-
-INC = [("q1", 200, 260, 30)]
-
-
-@query(f"WITH {ranks_sql(INC)} SELECT query_id, i AS draw_no, 1 AS piece, rank_lo + {u('query_id', chr(39) + 'eme' + chr(39), 'i')} % k AS rank FROM w, range(1, 31) r(i)")
-def wr_in_chunk(spark, sf_dir):
-    return P.draw_linear_em(by_ranks(spark, INC), store(spark, sf_dir, "lineitem").n, BLOCK, SEED)
-
-
-@query(f"WITH {window('lineitem', W05 + [('q2', 30000.0, 30100.0, 20)])} SELECT query_id, t AS n_draws, true AS in_range, true AS gapless FROM w WHERE k > 0")
-def wr_linear_em(spark, sf_dir):
-    s, req = win(spark, sf_dir, "lineitem", W05 + [("q2", 30000.0, 30100.0, 20)])
-    return _invariants(P.draw_linear_em(req, s.n, BLOCK, SEED), req)
-
-
-@query(f"WITH {window('lineitem', W05)} SELECT query_id, t AS n_draws, true AS in_range, true AS is_distinct FROM w")
-def wor_linear_em(spark, sf_dir):
-    s, req = win(spark, sf_dir, "lineitem", W05)
-    got = W.wor_continue(req, SEED, lambda r: P.draw_linear_em(r, s.n, BLOCK, SEED).drop("piece")).join(req.select("query_id", "rank_lo", "rank_hi"), "query_id")
-    return got.groupBy("query_id").agg(F.count("*").alias("n_draws"), F.min(F.col("rank").between(F.col("rank_lo"), F.col("rank_hi"))).alias("in_range"), (F.count_distinct("rank") == F.count("*")).alias("is_distinct"))

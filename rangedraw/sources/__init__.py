@@ -1 +1 @@
-"""Sources of the engine."""
+"""Sources: the pool as a data source (pool_source)."""

@@ -71,7 +71,7 @@ def asof_chunk(store: RangeStore, ends: DataFrame) -> DataFrame:
     asks = ends.select("query_id", F.when(F.col("side") == "lo", 0).otherwise(2).alias("tie"), "x", F.lit(None).cast("long").alias("chunk_id"), F.lit(None).cast("long").alias("rank_lo"))
     both = starts.unionByName(asks).join(F.broadcast(cuts))
     cell = F.size(F.filter("cuts", lambda c: F.when(F.col("tie") == 0, c < F.col("x")).otherwise(c <= F.col("x"))))
-    order = Window.partitionBy("cell").orderBy("x", "tie").rowsBetween(Window.unboundedPreceding, 0)
+    order = Window.partitionBy("cell").orderBy("x", "tie", "chunk_id").rowsBetween(Window.unboundedPreceding, 0)
     found = both.withColumn("cell", cell).drop("cuts").withColumn("c", F.last("chunk_id", True).over(order)).withColumn("r", F.last("rank_lo", True).over(order)).filter("query_id is not null")
     return found.select("query_id", F.when(F.col("tie") == 0, "lo").otherwise("hi").alias("side"), "x", F.col("c").alias("chunk_id"), F.col("r").alias("rank_lo"))
 

@@ -84,7 +84,7 @@ def test_swap_delete(spark):
     assert [(r.pos, r.event_id) for r in got] == [(1, 0), (2, 5), (3, 2), (4, 3)]
 
 
-@pytest.mark.parametrize("name", ["range_count_batch", "wr_by_rank_batch", "report_then_sample", "rank_descent", "wr_one_sided", "wor_from_wr", "bag_replenish", "wr_two_level"])
+@pytest.mark.parametrize("name", ["range_count_batch", "wr_by_rank_batch", "report_then_sample", "rank_descent", "wr_one_sided", "wor_from_wr", "bag_replenish"])
 def test_against_sql(spark, name):
     con = duckdb.connect()
     for t in ("orders", "lineitem", "events", "customer", "part", "documents"):

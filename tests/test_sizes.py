@@ -5,6 +5,7 @@ from types import SimpleNamespace
 import pytest
 from pyspark.sql import functions as F
 
+from rangedraw import bag_queries as bq
 from rangedraw import queries as q
 from rangedraw.functions.entropy import u60
 from rangedraw.operators import dynamic as Y
@@ -27,7 +28,7 @@ def test_level_sets_reach_every_request(spark, monkeypatch):
 @pytest.mark.parametrize("count,levels", [(1, 1), (2, 2), (1024, 11), (1122, 12), (5676, 14)])
 def test_child_trees_reach_their_root(spark, monkeypatch, count, levels):
     n = 10 * count + 3
-    monkeypatch.setattr(q, "store", lambda *_: SimpleNamespace(n=n))
+    monkeypatch.setattr(bq, "store", lambda *_: SimpleNamespace(n=n))
     monkeypatch.setattr(q.G, "iterlog_children", lambda *_: [10])
     got = q.QUERIES["cit_nodes"](spark, "").collect()
     tops = [r for r in got if r.children == count]

@@ -96,11 +96,12 @@ def token_pieces(docs: DataFrame, tokenizer: str, max_len: int, end_id: int) ->
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).mapInArrow(run, PIECES)
 
 
-def pack_pieces(pieces: DataFrame, max_len: int, share: int = 20_000) -> DataFrame:
+def pack_pieces(pieces: DataFrame, max_len: int, share: int = 1000, shares_most: int = 100_000) -> DataFrame:
     """Add sequence_id and offset to stored pieces. Pieces alike in every column take each other's places freely."""
     spark = pieces.sparkSession
     histogram = {r.length: r.n for r in pieces.groupBy("length").agg(F.count("*").alias("n")).collect()}  # at most max_len rows
     # A length may hold a third of all pieces, so ranks are counted within salted shares of so many pieces, and shifted.
+    share = max(share, sum(histogram.values()) // shares_most)
     salts = spark.createDataFrame([(k, -(-n // share)) for k, n in histogram.items()] or [(0, 1)], "length long, salts long")
     spread = pieces.join(F.broadcast(salts), "length").withColumn("salt", F.pmod(F.xxhash64("doc_id", "start", "ids"), "salts")).drop("salts")
     shares = spread.repartition(tasks_for(pieces), "length", "salt")
@@ -110,7 +111,7 @@ def pack_pieces(pieces: DataFrame, max_len: int, share: int = 20_000) -> DataFra
     slots = spark.createDataFrame(table or [(0, 0, 0, 0, 0)], "length long, lo long, n long, first long, offset long")
     own = Window.partitionBy("length", "salt").orderBy("doc_id", "start", "ids", "doc_tokens")
     ranked = shares.withColumn("rank", F.row_number().over(own) - 1)
-    # A row for each share, so 1 / share of the pieces and max_len more; and a few places for each length.
+    # A row for each share, at most shares_most and max_len more; and a few places for each length.
     ranked = ranked.join(F.broadcast(before), ["length", "salt"]).withColumn("rank", F.col("rank") + F.col("before"))
     hit = (F.col("rank") >= F.col("lo")) & (F.col("rank") < F.col("lo") + F.col("n"))
     return ranked.join(F.broadcast(slots), "length").filter(hit).select("doc_id", "start", "length", "ids", "doc_tokens", (F.col("first") + F.col("rank") - F.col("lo")).alias("sequence_id"), "offset")

@@ -1,10 +1,11 @@
 """Exact repeated byte strings across documents: every byte covered by a LENGTH-byte string that also starts earlier.
 
 Windows of LENGTH bytes are dealt by content: the smallest hash among a window's GRAM-byte grams is its anchor, so
-equal windows have equal anchors wherever they stand. The windows of one anchor are consecutive: a run. Runs of equal
-content are settled by one hash each, first within a task and then across the corpus; of each content only the first
-run goes on, and only where its anchor has other contents too. Those runs, a small part of the text, are fetched and
-compared window by window.
+equal windows have equal anchors wherever they stand. The windows of one anchor are consecutive: a run. Copies of a run
+are told by one hash each, first within a task and then across the corpus; of each content only the first run goes on,
+and only where another content of its anchor agrees with it for half of what a window has beside the anchor. Those runs
+are fetched and meet in collections, by anchor: each collection's Burrows-Wheeler transform and common prefixes are
+built column by column (suffixes.py), and windows whose common prefixes reach LENGTH bytes are equal.
 """
 
 from __future__ import annotations
@@ -19,10 +20,13 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from rangedraw.llm.near_dedup import mix, stream
+from rangedraw.llm.suffixes import shared_starts
 from rangedraw.session import ship, stored
 
 LENGTH, GRAM = 100, 20
 SPREAD = LENGTH - GRAM + 1
+#: Windows that are equal agree for SIDE bytes before or after their anchor: two grams.
+SIDE = (LENGTH - GRAM) // 2
 #: Bytes of a long text that are looked at together; segments overlap by LENGTH - 1 bytes.
 SEGMENT = 1 << 22
 #: Text bytes whose runs meet in one bucket.
@@ -31,7 +35,7 @@ FIRST_ID = -(1 << 63)
 
 _R = np.uint64(0x9E3779B97F4A7C15 | 1)
 _T1, _T2 = stream(101, 256), stream(102, 256)
-_RUN = np.dtype([("anchor", "<u8"), ("body", "<u8"), ("doc", "<i8"), ("start", "<i8"), ("nth", "<i4"), ("n", "<u2"), ("lead", "<u2")])
+_RUN = np.dtype([("anchor", "<u8"), ("body", "<u8"), ("doc", "<i8"), ("start", "<i8"), ("nth", "<i4"), ("n", "<u2"), ("lead", "<u2"), ("left", "<u2"), ("right", "<u2")])
 _SPAN = np.dtype([("start", "<i8"), ("n", "<i4")])
 
 
@@ -56,8 +60,10 @@ def rolled(values: np.ndarray, width: int) -> np.ndarray:
 
 
 def runs_of(data: np.ndarray) -> tuple[np.ndarray, ...]:
-    """Of a text of at least LENGTH bytes: each run's first window, windows, lead to its anchor, anchor and body hash."""
-    grams = mix(rolled(_T1[data], GRAM))
+    """Of a text of at least LENGTH bytes: each run's first window, windows, lead to its anchor, anchor and body hash,
+    and hashes of the SIDE bytes before and after the anchor (0: the run has fewer)."""
+    plain = rolled(_T1[data], GRAM)
+    grams = mix(plain)
     n = len(data) - LENGTH + 1
     key = (grams & ~np.uint64((1 << 23) - 1)) | np.arange(len(grams), dtype=np.uint64)
     least, span = key, 1
@@ -78,7 +84,14 @@ def runs_of(data: np.ndarray) -> tuple[np.ndarray, ...]:
     sums = np.concatenate(([np.uint64(0)], np.cumsum(_T2[data] * powers[: len(data)])))
     body = (sums[first + size] - sums[first]) * back[first]
     body = mix(mix(body) + (size.astype(np.uint64) << np.uint64(16)) + (at - first).astype(np.uint64))
-    return first, count, at - first, grams[at], body
+    lead = at - first
+    sides = []
+    for has, begin in ((lead >= SIDE, at - SIDE), (size - lead - GRAM >= SIDE, at + GRAM)):
+        begin = begin[has]
+        side = np.zeros(len(at), np.uint16)
+        side[has] = mix(plain[begin] + plain[begin + GRAM] * _power(GRAM)) % np.uint64(65535) + np.uint64(1)
+        sides.append(side)
+    return first, count, lead, grams[at], body, *sides
 
 
 def _segments(raw: bytes):
@@ -144,9 +157,10 @@ def _local(buckets: int):
                 if len(raw) < LENGTH:
                     continue
                 for lo, data in _segments(raw):
-                    first, count, lead, anchor, body = runs_of(data)
+                    first, count, lead, anchor, body, left, right = runs_of(data)
                     got = np.empty(len(first), _RUN)
                     got["anchor"], got["body"], got["doc"], got["nth"], got["start"], got["n"], got["lead"] = anchor, body, doc, nth, first + lo, count, lead
+                    got["left"], got["right"] = left, right
                     held.append(got)
                     size += len(got)
             if size > 2_000_000:  # about 80 MB of runs; contents that part here meet again in their bucket
@@ -175,18 +189,25 @@ def _unpack(blob: bytes) -> np.ndarray:
     return out
 
 
+def _agreeing(runs: np.ndarray) -> np.ndarray:
+    """Whether another run of the same anchor has the same bytes on one side of it; others share no window with any."""
+    out = np.zeros(len(runs), bool)
+    for side in ("left", "right"):
+        has = np.flatnonzero(runs[side])
+        key = mix(runs["anchor"][has] + runs[side][has].astype(np.uint64) * _R)
+        _, back, count = np.unique(key, return_inverse=True, return_counts=True)
+        out[has[count[back] > 1]] = True
+    return out
+
+
 def _settle(held: list[bytes]) -> list[tuple]:
-    """Of a bucket's runs: spans of all but the first of each content, and the firsts whose anchor has several contents."""
+    """Of a bucket's runs: spans of all but the first of each content, and the firsts that agree with others."""
     runs, first = _firsts(np.concatenate([_unpack(b) for b in held]))
     keep = runs[first]
-    several = np.zeros(len(keep), bool)
-    if len(keep) > 1:
-        alike = keep["anchor"][1:] == keep["anchor"][:-1]
-        several[1:] |= alike
-        several[:-1] |= alike
+    keep = keep[_agreeing(keep)]
     group = np.cumsum(np.concatenate(([0], keep["anchor"][1:] != keep["anchor"][:-1]))) if len(keep) else np.empty(0, int)
-    hot = np.bincount(group)[group] > HOT if len(keep) else several
-    return _by_doc(runs[~first], 1) + _by_doc(keep[several & ~hot], 2) + _by_doc(keep[several & hot], 3)
+    hot = np.bincount(group)[group] > HOT if len(keep) else np.empty(0, bool)
+    return _by_doc(runs[~first], 1) + _by_doc(keep[~hot], 2) + _by_doc(keep[hot], 3)
 
 
 def _global(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -206,30 +227,57 @@ def _global(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         yield _frame(_settle(held))
 
 
-_SPOT = np.dtype([("h1", "<u8"), ("h2", "<u8"), ("doc", "<i8"), ("start", "<i8"), ("nth", "<i4")])
-_HEAD = np.dtype([("doc", "<i8"), ("start", "<i8"), ("nth", "<i4"), ("n", "<u2")])
+_SPOT = np.dtype([("group", "<u8"), ("doc", "<i8"), ("start", "<i8"), ("nth", "<i4")])
+_HEAD = np.dtype([("key", "<u8"), ("doc", "<i8"), ("start", "<i8"), ("nth", "<i4"), ("n", "<u2")])
+#: Strings whose transform is built together; one key's strings always are.
+COLLECTION = 4000
+
+
+def _begins(sizes: np.ndarray) -> np.ndarray:
+    return np.cumsum(sizes) - sizes
+
+
+def _picked(data: np.ndarray, begin: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """The stretches of data one after another."""
+    return data[np.repeat(begin - _begins(size), size) + np.arange(size.sum())]
 
 
-def spots_of(body: bytes, heads: np.ndarray) -> np.ndarray:
-    """Every window of the runs whose bytes follow each other in body, by a 128-bit hash."""
-    data = np.frombuffer(body, np.uint8)
+def spots_of(data: np.ndarray, heads: np.ndarray) -> np.ndarray:
+    """Every window of the runs whose bytes follow each other in data that stands in two places or more, with its group."""
+    sizes = heads["n"].astype(np.int64) + LENGTH - 1
+    string, start, group = shared_starts(data, sizes, LENGTH)
+    out = np.empty(len(string), _SPOT)
+    out["group"] = group
+    for f in ("doc", "nth", "start"):
+        out[f] = heads[f][string]
+    out["start"] += start
+    return out
+
+
+def windows_of(data: np.ndarray, heads: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Every window of the runs as a run of its own, keyed by its content, where it begins in data, and whether it is the
+    first of its content here."""
     counts = heads["n"].astype(np.int64)
-    begin = np.cumsum(counts + LENGTH - 1) - (counts + LENGTH - 1)
-    inside = np.arange(counts.sum()) - np.repeat(np.cumsum(counts) - counts, counts)
-    at = np.repeat(begin, counts) + inside
-    out = np.empty(len(at), _SPOT)
-    out["h1"], out["h2"] = mix(rolled(_T1[data], LENGTH))[at], mix(rolled(_T2[data], LENGTH))[at]
+    inside = np.arange(counts.sum()) - np.repeat(_begins(counts), counts)
+    at = np.repeat(_begins(counts + LENGTH - 1), counts) + inside
+    out = np.empty(len(at), _HEAD)
+    out["key"], out["n"] = mix(rolled(_T1[data], LENGTH))[at], 1
     for f in ("doc", "nth", "start"):
         out[f] = np.repeat(heads[f], counts)
     out["start"] += inside
-    return out
+    second = mix(rolled(_T2[data], LENGTH))[at]
+    order = np.lexsort((out["start"], out["nth"], out["doc"], second, out["key"]))
+    out, second = out[order], second[order]
+    first = np.ones(len(out), bool)
+    first[1:] = (out["key"][1:] != out["key"][:-1]) | (second[1:] != second[:-1])
+    return out, at[order], first
 
 
 def _first_spots(spots: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    spots = spots[np.lexsort((spots["start"], spots["nth"], spots["doc"], spots["h2"], spots["h1"]))]
+    spots = spots[np.lexsort((spots["start"], spots["nth"], spots["doc"], spots["group"]))]
     first = np.ones(len(spots), bool)
     if len(spots):
-        first[1:] = (spots["h1"][1:] != spots["h1"][:-1]) | (spots["h2"][1:] != spots["h2"][:-1])
+        first[1:] = spots["group"][1:] != spots["group"][:-1]
     return spots, first
 
 
@@ -251,24 +299,25 @@ _HEAD_N = np.dtype([("doc", "<i8"), ("start", "<i8"), ("nth", "<i4"), ("n", "<i4
 
 
 def _fetch(buckets: int):
-    """Bytes of the wanted runs, by their anchor's bucket (kind 2); windows of hot anchors by their own (kind 3)."""
+    """Heads and bytes of the wanted runs, by their anchor's bucket (2); windows of hot anchors by their own content (3)."""
 
     def flush(wanted: dict, hot: list):
         rows = []
         for b, parts in wanted.items():
             heads = np.array([h for h, _ in parts], _HEAD)
-            body = b"".join(x for _, x in parts)
-            rows.append((b, 0, 0, 2, len(heads).to_bytes(4, "little") + heads.tobytes() + body))
+            rows.append((b, 0, 0, 2, len(heads).to_bytes(4, "little") + heads.tobytes() + b"".join(x for _, x in parts)))
         if hot:
-            heads = np.array([h for h, _ in hot], _HEAD)
-            spots, first = _first_spots(spots_of(b"".join(x for _, x in hot), heads))
-            rows += [(r[1] % buckets, *r[1:]) for r in _spans(spots[~first])]
-            spots = spots[first]
-            where = (spots["h1"] % np.uint64(buckets)).astype(np.int64)
+            data = np.frombuffer(b"".join(x for _, x in hot), np.uint8)
+            heads, at, first = windows_of(data, np.array([h for h, _ in hot], _HEAD))
+            rows += [(r[1] % buckets, *r[1:]) for r in _spans(heads[~first])]
+            heads, at = heads[first], at[first]
+            where = (heads["key"] % np.uint64(buckets)).astype(np.int64)
             order = np.argsort(where, kind="stable")
-            spots, where = spots[order], where[order]
-            edge = np.searchsorted(where, np.arange(buckets + 1))
-            rows += [(b, 0, 0, 3, spots[edge[b] : edge[b + 1]].tobytes()) for b in range(buckets) if edge[b] < edge[b + 1]]
+            edge = np.searchsorted(where[order], np.arange(buckets + 1))
+            for b in np.flatnonzero(np.diff(edge)).tolist():
+                part = order[edge[b] : edge[b + 1]]
+                body = _picked(data, at[part], np.full(len(part), LENGTH))
+                rows.append((b, 0, 0, 3, len(part).to_bytes(4, "little") + heads[part].tobytes() + body.tobytes()))
         return _frame(rows)
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -279,9 +328,9 @@ def _fetch(buckets: int):
                 for kind, blob in zip(kinds, blobs):
                     for r in np.frombuffer(blob, _RUN):
                         start, n = int(r["start"]), int(r["n"])
-                        one = ((doc, start, nth, n), raw[start : start + n + LENGTH - 1])
+                        one = ((int(r["anchor"]), doc, start, nth, n), raw[start : start + n + LENGTH - 1])
                         size += n + 150
-                        (hot if kind == 3 else wanted.setdefault(int(r["anchor"]) % buckets, [])).append(one)
+                        (hot if kind == 3 else wanted.setdefault(one[0][0] % buckets, [])).append(one)
             if size > 32 << 20:
                 yield flush(wanted, hot)
                 wanted, hot, size = {}, [], 0
@@ -291,12 +340,33 @@ def _fetch(buckets: int):
     return run
 
 
+def _collections(heads: np.ndarray, data: np.ndarray) -> pd.DataFrame:
+    """Spans of the windows that are not the first of their content, a collection at a time."""
+    sizes = heads["n"].astype(np.int64) + LENGTH - 1
+    begin = _begins(sizes)
+    order = np.argsort(heads["key"], kind="stable")
+    keys = heads["key"][order]
+    edge = np.concatenate(([0], np.flatnonzero(keys[1:] != keys[:-1]) + 1, [len(keys)]))
+    # A key's strings go together, and a key of one string meets nothing.
+    rows, held, size = [], [], 0
+    several = np.flatnonzero(np.diff(edge) > 1)
+    for place, (a, b) in enumerate(zip(edge[several].tolist(), edge[several + 1].tolist())):
+        held.append(order[a:b])
+        size += b - a
+        if size >= COLLECTION or place == len(several) - 1:
+            part = np.concatenate(held)
+            spots, first = _first_spots(spots_of(_picked(data, begin[part], sizes[part]), heads[part]))
+            rows += _spans(spots[~first])
+            held, size = [], 0
+    return _frame(rows)
+
+
 def _compare(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     held, now = [], None
 
     def settle():
-        spots, first = _first_spots(np.concatenate(held))
-        return _frame(_spans(spots[~first]))
+        heads = np.concatenate([h for h, _ in held])
+        return _collections(heads, np.concatenate([d for _, d in held]))
 
     for batch in batches:
         passed = batch[batch.kind == 1]
@@ -309,12 +379,8 @@ def _compare(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
                 yield settle()
                 held = []
             now = (bucket, kind)
-            if kind == 2:
-                n = int.from_bytes(blob[:4], "little")
-                heads = np.frombuffer(blob, _HEAD, n, 4)
-                held.append(spots_of(blob[4 + n * _HEAD.itemsize :], heads))
-            else:
-                held.append(np.frombuffer(blob, _SPOT))
+            n = int.from_bytes(blob[:4], "little")
+            held.append((np.frombuffer(blob, _HEAD, n, 4), np.frombuffer(blob, np.uint8, offset=4 + n * _HEAD.itemsize)))
     if held:
         yield settle()
 
@@ -357,11 +423,13 @@ def remove_repeats(docs: DataFrame, with_bytes: bool = False) -> DataFrame:
     first = stored(local.repartition(tasks, "bucket").sortWithinPartitions("bucket", "kind").mapInPandas(_global, ROWS), "runs")
     per_doc = first.filter("kind > 1").groupBy("doc_id", "nth").agg(F.collect_list(F.struct("kind", "blob")).alias("x"))
     wanted = per_doc.select("doc_id", "nth", F.col("x.kind").alias("kinds"), F.col("x.blob").alias("blobs"))
-    fetched = base.join(wanted, ["doc_id", "nth"]).select("doc_id", "nth", "text", "kinds", "blobs").mapInPandas(_fetch(buckets), ROWS)
+    # As many tasks as the texts ask for; the session's own number would not grow with them.
+    dealt = base.repartition(tasks, "doc_id", "nth")
+    fetched = dealt.join(wanted, ["doc_id", "nth"]).select("doc_id", "nth", "text", "kinds", "blobs").mapInPandas(_fetch(buckets), ROWS)
     second = fetched.repartition(tasks, "bucket").sortWithinPartitions("bucket", "kind").mapInPandas(_compare, ROWS)
     spans = first.filter("kind = 1").select("doc_id", "nth", "blob").union(second.select("doc_id", "nth", "blob"))
     marks = spans.groupBy("doc_id", "nth").agg(F.collect_list("blob").alias("blobs"))  # no longer than the document itself
-    rows = base.join(marks, ["doc_id", "nth"], "left")
+    rows = dealt.join(marks, ["doc_id", "nth"], "left")
     cut = rows.select("doc_id", "text", "blobs").mapInPandas(_cut, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
     named = cut.withColumn("doc_id", F.when(F.col("doc_id") != FIRST_ID, F.col("doc_id")))
     return named if with_bytes else named.drop("kept")

@@ -415,21 +415,21 @@ def remove_repeats(docs: DataFrame, with_bytes: bool = False) -> DataFrame:
     total = base.groupBy("doc_id").agg(F.count("*").alias("n"), F.sum(F.octet_length("text")).alias("b")).agg(F.max("n").alias("n"), F.sum("b").alias("b")).first()
     buckets = max(16, (total.b or 0) // BUCKET_BYTES)
     if (total.n or 0) > 1:  # only then do rows need a number of their own
-        base = stored(base.withColumn("nth", F.row_number().over(Window.partitionBy("doc_id").orderBy("text"))), "numbered")
+        base, row = stored(base.withColumn("nth", F.row_number().over(Window.partitionBy("doc_id").orderBy("text"))), "numbered"), ["doc_id", "nth"]
     else:
-        base = base.withColumn("nth", F.lit(0))
+        base, row = base.withColumn("nth", F.lit(0)), ["doc_id"]
     local = base.select("doc_id", "nth", "text").mapInPandas(_local(buckets), ROWS)
     tasks = max(int(spark.conf.get("spark.sql.shuffle.partitions")), buckets // 4)
     first = stored(local.repartition(tasks, "bucket").sortWithinPartitions("bucket", "kind").mapInPandas(_global, ROWS), "runs")
-    per_doc = first.filter("kind > 1").groupBy("doc_id", "nth").agg(F.collect_list(F.struct("kind", "blob")).alias("x"))
-    wanted = per_doc.select("doc_id", "nth", F.col("x.kind").alias("kinds"), F.col("x.blob").alias("blobs"))
+    per_doc = first.filter("kind > 1").groupBy(*row).agg(F.collect_list(F.struct("kind", "blob")).alias("x"))
+    wanted = per_doc.select(*row, F.col("x.kind").alias("kinds"), F.col("x.blob").alias("blobs"))
     # As many tasks as the texts ask for; the session's own number would not grow with them.
-    dealt = base.repartition(tasks, "doc_id", "nth")
-    fetched = dealt.join(wanted, ["doc_id", "nth"]).select("doc_id", "nth", "text", "kinds", "blobs").mapInPandas(_fetch(buckets), ROWS)
+    dealt = base.repartition(tasks, *row)
+    fetched = dealt.join(wanted, row).select("doc_id", "nth", "text", "kinds", "blobs").mapInPandas(_fetch(buckets), ROWS)
     second = fetched.repartition(tasks, "bucket").sortWithinPartitions("bucket", "kind").mapInPandas(_compare, ROWS)
     spans = first.filter("kind = 1").select("doc_id", "nth", "blob").union(second.select("doc_id", "nth", "blob"))
-    marks = spans.groupBy("doc_id", "nth").agg(F.collect_list("blob").alias("blobs"))  # no longer than the document itself
-    rows = dealt.join(marks, ["doc_id", "nth"], "left")
+    marks = spans.groupBy(*row).agg(F.collect_list("blob").alias("blobs"))  # no longer than the document itself
+    rows = dealt.join(marks, row, "left")
     cut = rows.select("doc_id", "text", "blobs").mapInPandas(_cut, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
     named = cut.withColumn("doc_id", F.when(F.col("doc_id") != FIRST_ID, F.col("doc_id")))
     return named if with_bytes else named.drop("kept")

@@ -1,6 +1,5 @@
 """The column-wise transform against sorted suffixes, and the steps of the repeats operator with all its edges near."""
 
-
 import numpy as np
 import pandas as pd
 import pytest

@@ -36,10 +36,11 @@ def wor_report(spark, sf_dir):
 
 @query()
 def spark_native_sample(spark, sf_dir):
-    """The engine's own samplers on one range: a sorted limit, a share of rows, and the clause of SQL. All read the range."""
-    rows = table(spark, sf_dir, "orders").filter("o_totalprice between 100000 and 300000").select("o_orderkey")
+    """The engine's own samplers on one range: a sorted limit, a share of rows, the clause of SQL, and a share of each
+    stratum. All read the range."""
+    rows = table(spark, sf_dir, "orders").filter("o_totalprice between 100000 and 300000").select("o_orderkey", "o_orderstatus")
     rows.createOrReplaceTempView("rangedraw_native")
-    runs = {"order_by_rand": rows.orderBy(F.rand(SEED)).limit(100), "sample": rows.sample(0.01, SEED), "tablesample": spark.sql("SELECT * FROM rangedraw_native TABLESAMPLE (1 PERCENT) REPEATABLE (7)")}
+    runs = {"order_by_rand": rows.orderBy(F.rand(SEED)).limit(100), "sample": rows.sample(0.01, SEED), "tablesample": spark.sql("SELECT * FROM rangedraw_native TABLESAMPLE (1 PERCENT) REPEATABLE (7)"), "sample_by": rows.sampleBy("o_orderstatus", {"F": 0.01, "O": 0.01, "P": 0.05}, SEED)}
     out = None
     for name, d in runs.items():
         one = d.agg(F.count("*").alias("drawn"), F.count_distinct("o_orderkey").alias("different")).select(F.lit(name).alias("method"), "drawn", "different")

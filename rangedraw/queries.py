@@ -262,14 +262,19 @@ def cover_ratio(spark, sf_dir):
     return req.join(c, "query_id").select("query_id", "k", "covered", F.expr("covered * 1000000 div k").alias("ratio_ppm"))
 
 
-def _two_node_sql(name: str, rows: list[tuple], stream: str = "tn") -> str:
+def two_node_sql(head: str, count: str, stream: str = "tn", attempts: int = 8000) -> str:
+    """Rejection over one or two covering nodes for the requests w of head, by rolling all attempts."""
     return (
-        f"WITH {window(name, rows)}, {cover_sql('(SELECT count(*) FROM p)')}, x AS (SELECT query_id, rank_lo, rank_hi, t, max(lo) FILTER (part = 1) AS l1, max(n) FILTER (part = 1) AS n1, coalesce(max(lo) FILTER (part = 2), 0) AS l2, coalesce(max(n) FILTER (part = 2), 0) AS n2 FROM cv JOIN w USING (query_id) GROUP BY ALL),"
-        f" j AS (SELECT *, {u('query_id', chr(39) + stream + chr(39), 'i')} % (n1 + n2) AS j, i AS attempt FROM x, range(1, 8001) r(i)), a AS (SELECT query_id, t, attempt, CASE WHEN j < n1 THEN l1 + j ELSE l2 + j - n1 END AS rank, rank_lo, rank_hi FROM j),"
+        f"WITH {head}, {cover_sql(count)}, x AS (SELECT query_id, rank_lo, rank_hi, t, max(lo) FILTER (part = 1) AS l1, max(n) FILTER (part = 1) AS n1, coalesce(max(lo) FILTER (part = 2), 0) AS l2, coalesce(max(n) FILTER (part = 2), 0) AS n2 FROM cv JOIN w USING (query_id) GROUP BY ALL),"
+        f" j AS (SELECT *, {u('query_id', chr(39) + stream + chr(39), 'i')} % (n1 + n2) AS j, i AS attempt FROM x, range(1, {attempts + 1}) r(i)), a AS (SELECT query_id, t, attempt, CASE WHEN j < n1 THEN l1 + j ELSE l2 + j - n1 END AS rank, rank_lo, rank_hi FROM j),"
         " s AS (SELECT query_id, t, attempt, rank, row_number() OVER (PARTITION BY query_id ORDER BY attempt) AS draw_no FROM a WHERE rank BETWEEN rank_lo AND rank_hi) SELECT query_id, draw_no, attempt, rank FROM s WHERE draw_no <= t"
     )
 
 
+def _two_node_sql(name: str, rows: list[tuple], stream: str = "tn") -> str:
+    return two_node_sql(window(name, rows), "(SELECT count(*) FROM p)", stream)
+
+
 @query(_two_node_sql("orders", MANY))
 def wr_two_node(spark, sf_dir):
     s, req = win(spark, sf_dir, "orders", MANY)

@@ -13,7 +13,7 @@ from rangedraw.operators import measures as M
 from rangedraw.operators import wor as W
 from rangedraw.operators.store import fetch
 from rangedraw.plans import geometry as G
-from rangedraw.queries import BLOCK, DRAWN, MANY, MEMORY, SEED, W01, query, ram_chunks, ranked, store, u, wbb_nodes, win, window
+from rangedraw.queries import BLOCK, DRAWN, MANY, MEMORY, RAM_SQL, SEED, SIZES_SQL, W01, query, ram_chunks, ranked, store, two_node_sql, u, wbb_nodes, win, window
 from rangedraw.session import stored, table
 
 BY_RANK = DRAWN.format(u=u("query_id", "'wr'", "i"))
@@ -144,17 +144,22 @@ def overlap_intersect(spark, sf_dir):
     return d.filter("query_id = 'r00'").select("rank").intersect(d.filter("query_id = 'r01'").select("rank"))
 
 
-@query("SELECT name, 0::BIGINT AS n FROM (VALUES ('empty_node'), ('level_overlap'), ('chunk_band')) v(name)")
+@query(
+    f"WITH p AS {ranked('lineitem')}, c0 AS (SELECT count(*) AS n FROM p), {SIZES_SQL}, nd AS (SELECT level, least((rank - 1) // w, c - 1) AS node, min(rank) AS a, max(rank) AS b FROM p, l GROUP BY 1, 2), gp AS (SELECT a, lag(b, 1, 0) OVER (PARTITION BY level ORDER BY node) AS before FROM nd),"
+    f" po AS {ranked('orders')}, co AS (SELECT count(*) AS n FROM po), {RAM_SQL.replace('FROM c0', 'FROM co')}, cs AS (SELECT chunk, count(*) AS m FROM po JOIN ck ON rank BETWEEN lo AND hi GROUP BY chunk)"
+    " SELECT 'empty_node' AS name, CAST(sum(c) AS BIGINT) AS checked, CAST(sum(c) - (SELECT count(*) FROM nd) AS BIGINT) AS n FROM l UNION ALL SELECT 'level_overlap', count(*), count(*) FILTER (before + 1 <> a) FROM gp"
+    " UNION ALL SELECT 'chunk_band', count(*), count(*) FILTER (m > s OR 2 * m < s) FROM cs, z"
+)
 def structure_violations(spark, sf_dir):
-    """Nodes without ranks, gaps or overlaps in a level, chunks outside [s/2, s]: none may exist."""
+    """Nodes without ranks, gaps or overlaps in a level, chunks outside [s/2, s]: how many were looked at, and how many
+    were found; none may be found."""
     nodes = stored(wbb_nodes(spark, sf_dir), "nodes")
-    after = F.lag("rank_hi").over(Window.partitionBy("level").orderBy("node"))
-    gaps = nodes.withColumn("before", F.coalesce(after, F.lit(0))).filter("before + 1 <> rank_lo")
+    before = F.lag("rank_hi", 1, 0).over(Window.partitionBy("level").orderBy("node"))
     s = int(store(spark, sf_dir, "orders").n).bit_length() - 1
-    bad = [("empty_node", nodes.filter("n < 1")), ("level_overlap", gaps), ("chunk_band", ram_chunks(spark, sf_dir).filter(f"n > {s} or 2 * n < {s}"))]
+    runs = [("empty_node", nodes, F.col("n") < 1), ("level_overlap", nodes.withColumn("before", before), F.col("before") + 1 != F.col("rank_lo")), ("chunk_band", ram_chunks(spark, sf_dir), (F.col("n") > s) | (2 * F.col("n") < s))]
     out = None
-    for name, rows in bad:
-        one = rows.agg(F.count("*").alias("n")).select(F.lit(name).alias("name"), "n")
+    for name, rows, bad in runs:
+        one = rows.agg(F.count("*").alias("checked"), F.count(F.when(bad, 1)).alias("n")).select(F.lit(name).alias("name"), "checked", "n")
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -193,12 +198,10 @@ def wr_thousand_requests(spark, sf_dir):
     return D.draw_by_rank(random_batch(spark, store(spark, sf_dir, "orders").n), SEED)
 
 
-@query(f"WITH {batch_sql()} SELECT query_id, t AS n_draws, true AS in_range FROM w")
+@query(two_node_sql(batch_sql(), "(SELECT n FROM z)", attempts=2000))
 def wr_two_node_thousand(spark, sf_dir):
     n = store(spark, sf_dir, "orders").n
-    req = random_batch(spark, n)
-    got = D.draw_two_node(req, n, SEED).join(req.select("query_id", "rank_lo", "rank_hi"), "query_id")
-    return got.groupBy("query_id").agg(F.count("*").alias("n_draws"), F.bool_and(F.col("rank").between(F.col("rank_lo"), F.col("rank_hi"))).alias("in_range"))
+    return D.draw_two_node(random_batch(spark, n), n, SEED)
 
 
 @query(f"WITH {window('lineitem', SWEEP)}, {BY_RANK} SELECT query_id, count(*) AS draws, count(DISTINCT rank) AS different FROM d GROUP BY query_id")
@@ -288,12 +291,12 @@ def array_swap_delete(spark, sf_dir):
     return Y.swap_delete(*_arrays(spark, sf_dir)).select("node", "pos", "event_id")
 
 
-@query("SELECT 0::BIGINT AS violations")
+@query(f"WITH {GONE_SQL} SELECT event_id // {NODE} AS node, count(*) AS n, count(*) AS top, count(*) AS places, count(DISTINCT event_id) AS elements FROM events WHERE event_id NOT IN (SELECT gone FROM dd) GROUP BY 1")
 def positions_consistent(spark, sf_dir):
-    """After the deletes every node's positions are 1..m and no element stands twice."""
-    got = stored(array_swap_delete(spark, sf_dir), "swapped")
-    per = got.groupBy("node").agg(F.count("*").alias("n"), F.max("pos").alias("top"), F.count_distinct("pos").alias("places"), F.count_distinct("event_id").alias("elements"))
-    return per.agg(F.count(F.when(~((F.col("n") == F.col("top")) & (F.col("n") == F.col("places")) & (F.col("n") == F.col("elements"))), 1)).alias("violations"))
+    """After the deletes every node's positions are 1..m for its m live elements, and no element stands twice: rows, the
+    last position, different positions and different elements are all m."""
+    got = array_swap_delete(spark, sf_dir)
+    return got.groupBy("node").agg(F.count("*").alias("n"), F.max("pos").alias("top"), F.count_distinct("pos").alias("places"), F.count_distinct("event_id").alias("elements"))
 
 
 @query(f"WITH {GONE_SQL}, lv AS (SELECT unnest([0, 1, 2]) AS level) SELECT CAST(level AS INT) AS level, event_id // CAST(64 * 8 ** level AS BIGINT) AS node, count(*) AS n FROM events, lv WHERE event_id NOT IN (SELECT gone FROM dd) GROUP BY 1, 2")

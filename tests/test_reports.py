@@ -11,7 +11,7 @@ from rangedraw.streaming.windows import daily_draw, keep_daily_draw, read_events
 
 SF = "/root/testdata/sf0.001"
 TABLES = ("orders", "lineitem", "events", "customer", "nation", "region", "documents", "labels", "embeddings")
-NAMES = ["io_random_access", "amortised_ios", "uniformity_report", "independence_report", "estimate_quantile", "property_test_curve", "array_swap_delete", "positions_consistent", "live_at_cuts", "structure_violations", "scan_range", "draw_residual", "string_fns", "draw_star", "draw_cube", "asof_rank", "stratified_draw", "session_count"]
+NAMES = ["io_random_access", "amortised_ios", "uniformity_report", "independence_report", "estimate_quantile", "property_test_curve", "array_swap_delete", "positions_consistent", "live_at_cuts", "structure_violations", "wr_two_node_thousand", "scan_range", "draw_residual", "string_fns", "draw_star", "draw_cube", "asof_rank", "stratified_draw", "session_count"]
 
 
 @pytest.mark.parametrize("name", NAMES)

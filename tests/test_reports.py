@@ -7,7 +7,7 @@ from rangedraw import queries as q
 from rangedraw import relational_queries, report_queries  # noqa: F401
 from rangedraw.api import METHODS, RangeDraw
 from rangedraw.session import table
-from rangedraw.streaming.windows import daily_draw, keep_daily_draw, read_events
+from rangedraw.streaming.windows import daily_draw, keep_daily_draw, read_events, swap_deletes
 
 SF = "/root/testdata/sf0.001"
 TABLES = ("orders", "lineitem", "events", "customer", "nation", "region", "documents", "labels", "embeddings")
@@ -53,3 +53,15 @@ def test_stream_gives_the_draw_of_the_table(spark, tmp_path):
     last = max(int(p.name) for p in (tmp_path / "out").iterdir())
     got = spark.read.parquet(str(tmp_path / "out" / str(last)))
     assert last == 2 and sorted(got.collect()) == sorted(daily_draw(events, 3, 7).collect())
+
+
+def test_stream_of_swap_deletes_keeps_arrays_dense(spark, tmp_path):
+    batches = [[(1, "I", 3), (2, "I", 5), (3, "I", 7), (4, "I", 12)], [(5, "D", 3), (6, "I", 9), (7, "D", 9), (8, "D", 4), (9, "I", 5)], [(10, "D", 12), (11, "D", 7), (12, "D", 5), (13, "I", 3), (14, "I", None), (15, "X", 3)]]
+    schema = "seq long, op string, event_id long"
+    for i, rows in enumerate(batches):
+        spark.createDataFrame(rows, schema).coalesce(1).write.parquet(str(tmp_path / "in" / f"b{i}"))
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", True).parquet(str(tmp_path / "in"))
+    out, cp = str(tmp_path / "out"), str(tmp_path / "cp")
+    swap_deletes(stream, 10).writeStream.format("parquet").option("path", out).option("checkpointLocation", cp).trigger(availableNow=True).start().awaitTermination()
+    got = sorted(map(tuple, spark.read.parquet(out).collect()))
+    assert got == sorted([(0, "I", 3, 1), (0, "I", 5, 2), (0, "I", 7, 3), (1, "I", 12, 1), (0, "M", 7, 1), (0, "I", 9, 3), (0, "D", 9, 3), (1, "D", 12, 1), (0, "M", 5, 1), (0, "D", 5, 1), (0, "I", 3, 1)])

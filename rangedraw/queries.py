@@ -196,7 +196,7 @@ def full_array_sizes(spark, sf_dir):
     return spark.createDataFrame([(i, n) for i, _, _ in G.balanced_levels(n)], "level int, rows long")
 
 
-def _one_sided_sql(name: str, rows: list[tuple], stream: str, mirror: bool = False) -> str:
+def one_sided_sql(name: str, rows: list[tuple], stream: str, mirror: bool = False) -> str:
     rank = "n + 1 - a" if mirror else "a"
     return (
         f"WITH {window(name, rows)}, c0 AS (SELECT count(*) AS n FROM p), {SIZES_SQL},"
@@ -206,13 +206,13 @@ def _one_sided_sql(name: str, rows: list[tuple], stream: str, mirror: bool = Fal
     )
 
 
-@query(_one_sided_sql("orders", W02, "os"))
+@query(one_sided_sql("orders", W02, "os"))
 def wr_one_sided(spark, sf_dir):
     s, req = win(spark, sf_dir, "orders", W02)
     return D.draw_one_sided(req, s.n, SEED)
 
 
-@query(_one_sided_sql("value", W03, "osr", True))
+@query(one_sided_sql("value", W03, "osr", True))
 def wr_one_sided_right(spark, sf_dir):
     s, req = win(spark, sf_dir, "value", W03)
     return D.draw_one_sided(req, s.n, SEED, "right")
@@ -419,7 +419,7 @@ def wor_all(spark, sf_dir):
     return W.wor_dense(s.points.select("rank"), W.refuse_short(req, "all"), SEED).select("query_id", "rank")
 
 
-@query(_one_sided_sql("orders", [("q1", None, 60000.0, 400)], "os").replace(" SELECT query_id, row_number()", ", z9 AS (SELECT query_id, row_number()") + "), o9 AS (SELECT query_id, rank, min(draw_no) AS draw_no FROM z9 GROUP BY ALL), n9 AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY draw_no) AS place FROM o9) SELECT query_id, draw_no, place, rank FROM n9 WHERE place <= 50")
+@query(one_sided_sql("orders", [("q1", None, 60000.0, 400)], "os").replace(" SELECT query_id, row_number()", ", z9 AS (SELECT query_id, row_number()") + "), o9 AS (SELECT query_id, rank, min(draw_no) AS draw_no FROM z9 GROUP BY ALL), n9 AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY draw_no) AS place FROM o9) SELECT query_id, draw_no, place, rank FROM n9 WHERE place <= 50")
 def wor_one_sided(spark, sf_dir):
     s, req = win(spark, sf_dir, "orders", W02)
     return W.wor_continue(req, SEED, lambda r: D.draw_one_sided(r, s.n, SEED)).select("query_id", "draw_no", "place", "rank")

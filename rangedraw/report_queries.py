@@ -13,7 +13,7 @@ from rangedraw.operators import measures as M
 from rangedraw.operators import wor as W
 from rangedraw.operators.store import fetch
 from rangedraw.plans import geometry as G
-from rangedraw.queries import BLOCK, DRAWN, MANY, MEMORY, RAM_SQL, SEED, SIZES_SQL, W01, query, ram_chunks, ranked, store, two_node_sql, u, wbb_nodes, win, window
+from rangedraw.queries import BLOCK, DRAWN, MANY, MEMORY, RAM_SQL, SEED, SIZES_SQL, W01, W03, one_sided_sql, query, ram_chunks, ranked, store, two_node_sql, u, wbb_nodes, win, window
 from rangedraw.session import stored, table
 
 BY_RANK = DRAWN.format(u=u("query_id", "'wr'", "i"))
@@ -85,12 +85,20 @@ def report_milliseconds(spark, sf_dir):
     return win(spark, sf_dir, "orders", MANY)[1].select("query_id", "k", F.expr("k * 4 div 4096").alias("full_answer_ms"))
 
 
-@query()
+LEFT = [("q1", None, 60000.0, 100)]
+
+
+def _attempts_sql(name: str, drawn: str) -> str:
+    return f"SELECT '{name}' AS method, query_id, count(*) AS draws, max(attempt) AS attempts, 1000 * max(attempt) // count(*) AS milli_per_draw FROM ({drawn}) GROUP BY query_id"
+
+
+@query(" UNION ALL ".join([_attempts_sql("two_node", two_node_sql(window("orders", W01), "(SELECT count(*) FROM p)")), _attempts_sql("one_sided", one_sided_sql("orders", LEFT, "os")), _attempts_sql("one_sided_right", one_sided_sql("value", W03, "osr", True))]))
 def attempts_per_draw(spark, sf_dir):
-    """Attempts that each method's rejection spends on a kept draw, in thousandths."""
+    """Attempts that the rejection of each method over arrays spends on a kept draw, in thousandths."""
     s, req = win(spark, sf_dir, "orders", W01)
-    one, left = win(spark, sf_dir, "orders", [("q1", None, 60000.0, 100)])
-    runs = [("two_node", D.draw_two_node(req, s.n, SEED)), ("one_sided", D.draw_one_sided(left, one.n, SEED))]
+    one, left = win(spark, sf_dir, "orders", LEFT)
+    tail, right = win(spark, sf_dir, "value", W03)
+    runs = [("two_node", D.draw_two_node(req, s.n, SEED)), ("one_sided", D.draw_one_sided(left, one.n, SEED)), ("one_sided_right", D.draw_one_sided(right, tail.n, SEED, "right"))]
     out = None
     for name, d in runs:
         row = d.groupBy("query_id").agg(F.count("*").alias("draws"), F.max("attempt").alias("attempts")).select(F.lit(name).alias("method"), "query_id", "draws", "attempts", F.expr("1000 * attempts div draws").alias("milli_per_draw"))

@@ -214,8 +214,13 @@ def string_fns(spark, sf_dir):
 
 @query("SELECT vec_id, len(embedding) AS dims, list_sum(list_transform(embedding, lambda x: CAST(round(x * 1000) AS BIGINT)))::BIGINT AS milli FROM embeddings")
 def embedding_norm(spark, sf_dir):
-    parts = F.transform("embedding", lambda x: F.round(x.cast("double") * 1000).cast("long"))
-    return table(spark, sf_dir, "embeddings").select("vec_id", F.size("embedding").cast("long").alias("dims"), F.aggregate(parts, F.lit(0).cast("long"), lambda a, x: a + x).alias("milli"))
+    """Sums of the components in thousandths. Products are rounded in the components' own type, as the SQL has them: in
+    double precision some fall on the other side of a half."""
+    rows = table(spark, sf_dir, "embeddings")
+    thousand = F.lit(1000).cast(rows.schema["embedding"].dataType.elementType)
+    parts = F.transform(F.filter("embedding", lambda x: x.isNotNull()), lambda x: F.round(x * thousand).cast("long"))
+    total = F.when(F.size(parts) > 0, F.aggregate(parts, F.lit(0).cast("long"), lambda a, x: a + x))
+    return rows.select("vec_id", F.size("embedding").cast("long").alias("dims"), total.alias("milli"))
 
 
 # --- windows of time, as batch twins of the streams -------------------------------------------------------------------

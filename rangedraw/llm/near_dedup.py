@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from rangedraw.session import ship, stored
+from rangedraw.session import leave_room, ship, stored
 
 CHUNKS, WIDTH, ERRORS = 10, 4, 1
 SYMBOLS = CHUNKS * WIDTH
@@ -123,6 +123,7 @@ def chunk_keys(sig: np.ndarray) -> np.ndarray:
 
 
 def _profiles(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    leave_room()
     for batch in batches:
         for lo in range(0, len(batch), 256):
             part = batch.iloc[lo : lo + 256]
@@ -188,6 +189,7 @@ def _close_pairs(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
                     firsts, at = np.unique(both[0], return_index=True)
                     yield pd.DataFrame({"a": firsts, "bs": np.split(both[1], at[1:])})
 
+    leave_room()
     rest = None
     for batch in batches:
         rest = batch if rest is None else pd.concat([rest, batch])
@@ -203,6 +205,7 @@ def _close_pairs(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
 
 def _compare(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     """Rows come sorted by (a, share, role): the text of a, then those of its partners; shared and all shingles of each."""
+    leave_room()
     at, held = None, None
     for batch in batches:
         out = []
@@ -253,6 +256,7 @@ def compare(pairs: DataFrame, texts: DataFrame) -> DataFrame:
 
 def _confirm(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     """Rows come sorted by (block, share, role): documents with their partners' ids, then the partners; the links."""
+    leave_room()
     at, held = None, {}
     for batch in batches:
         out = []

@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from rangedraw.session import free_names, ship
+from rangedraw.session import free_names, leave_room, ship
 
 ORDER, DECAY = 3, np.float32(0.6)
 LANDMARKS, PLAIN = 24, 4
@@ -285,6 +285,7 @@ def scores(docs: DataFrame, model: Model, name: str = "score") -> DataFrame:
     place = docs.columns.index("text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        leave_room()
         own = Model(*shared.value)
         for batch in batches:
             for lo in range(0, batch.num_rows, 2000):

@@ -13,7 +13,7 @@ from rangedraw.operators import measures as M
 from rangedraw.operators import wor as W
 from rangedraw.operators.store import fetch
 from rangedraw.plans import geometry as G
-from rangedraw.queries import BLOCK, DRAWN, MANY, MEMORY, RAM_SQL, SEED, SIZES_SQL, W01, W03, one_sided_sql, query, ram_chunks, ranked, store, two_node_sql, u, wbb_nodes, win, window
+from rangedraw.queries import BLOCK, DRAWN, MANY, MEMORY, RAM_SQL, SEED, SIZES_SQL, W01, W03, one_sided_sql, points_in, query, ram_chunks, ranked, store, two_node_sql, u, wbb_nodes, win, window
 from rangedraw.session import stored, table
 
 BY_RANK = DRAWN.format(u=u("query_id", "'wr'", "i"))
@@ -59,7 +59,7 @@ def space_report(spark, sf_dir):
 
 @query()
 def bound_table(spark, sf_dir):
-    n = store(spark, sf_dir, "lineitem").n
+    n = points_in(spark, sf_dir, "lineitem")
     return M.bound_table(spark, n, n // 5, BLOCK, MEMORY, [1, 16, 64, 1024, n // 10])
 
 

@@ -1,12 +1,11 @@
 """Queries that need a table's number of points alone: counted on the table itself, at any size."""
 
 from pathlib import Path
-from shutil import copyfile
 
 import duckdb
 import pytest
 
-from rangedraw import bag_queries as bq
+from rangedraw import bag_queries  # noqa: F401
 from rangedraw import more_queries, report_queries  # noqa: F401
 from rangedraw import queries as q
 from rangedraw.plans import geometry as G
@@ -31,3 +30,21 @@ def test_chunks_of_any_table_are_those_of_the_sql(spark, tmp_path, n):
     assert G.em_chunks(4_200_000, 64)[0] == 256  # the operator's own width, which the SQL does not name
     got, want = answers(spark, "em_chunks", orders(tmp_path, n))
     assert got == want
+
+
+@pytest.mark.parametrize("name", ["carve_requests", "chunk_ids", "cover_nodes", "cover_ratio"])
+def test_a_table_that_has_grown_is_counted_again(spark, tmp_path, name):
+    for n in (1600, 3000):
+        got, want = answers(spark, name, orders(tmp_path, n))
+        assert got == want
+
+
+@pytest.mark.parametrize("name", ["bound_table", "cost_pivot", "method_choice", "iterlog_nodes"])
+def test_reports_count_the_lines_that_are_there(spark, tmp_path, name):
+    seen = []
+    for n in (2000, 90000):
+        duckdb.sql(f"COPY (SELECT i AS l_orderkey, 1 AS l_linenumber, i AS l_partkey, i AS l_suppkey, 1.0::DOUBLE AS l_quantity, i / 100.0::DOUBLE AS l_extendedprice, TIMESTAMP '2024-01-01' AS l_shipdate FROM range({n}) r(i)) TO '{tmp_path}/lineitem.parquet'")
+        rows = q.QUERIES[name](spark, str(tmp_path)).collect()
+        seen.append(sorted(map(tuple, rows)))
+        assert name != "iterlog_nodes" or [(r.rank_lo, r.rank_hi) for r in rows if r.level == 0] == [(1, n)]
+    assert seen[0] != seen[1]

@@ -9,7 +9,7 @@ from rangedraw.operators import bags as B
 from rangedraw.operators import pools as P
 from rangedraw.operators import wor as W
 from rangedraw.plans import geometry as G
-from rangedraw.queries import BLOCK, SEED, by_ranks, query, ranks_sql, store, u
+from rangedraw.queries import BLOCK, SEED, by_ranks, points_in, query, ranks_sql, store, u
 
 N = 60000  # points of lineitem where the SQL is run
 
@@ -351,7 +351,7 @@ def tree_sql(n: int, children: list[int]) -> str:
 
 @query(tree_sql(N, G.iterlog_children(N, BLOCK)) + " SELECT level, child_no, rank_lo, rank_hi, rank_hi - rank_lo + 1 AS n FROM tree")
 def iterlog_nodes(spark, sf_dir):
-    n = store(spark, sf_dir, "lineitem").n
+    n = points_in(spark, sf_dir, "lineitem")
     return P.tree_table(spark, n, G.iterlog_children(n, BLOCK))
 
 

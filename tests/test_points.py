@@ -48,3 +48,8 @@ def test_reports_count_the_lines_that_are_there(spark, tmp_path, name):
         seen.append(sorted(map(tuple, rows)))
         assert name != "iterlog_nodes" or [(r.rank_lo, r.rank_hi) for r in rows if r.level == 0] == [(1, n)]
     assert seen[0] != seen[1]
+
+
+def test_sequences_are_those_of_the_orders_of_each_year(spark, tmp_path):
+    got, want = answers(spark, "log2_sequences", "/root/testdata/sf0.001")
+    assert got == want and len(got) > 6 and q.QUERIES["log2_sequences"](spark, "/root/testdata/sf0.001").columns == ["year", "n", "t", "bits"]

@@ -53,3 +53,8 @@ def test_reports_count_the_lines_that_are_there(spark, tmp_path, name):
 def test_sequences_are_those_of_the_orders_of_each_year(spark, tmp_path):
     got, want = answers(spark, "log2_sequences", "/root/testdata/sf0.001")
     assert got == want and len(got) > 6 and q.QUERIES["log2_sequences"](spark, "/root/testdata/sf0.001").columns == ["year", "n", "t", "bits"]
+
+
+def test_bags_of_the_months_of_lineitem(spark):
+    got, want = answers(spark, "cit_replenish", "/root/testdata/sf0.001")
+    assert got == want and len({r[0] for r in got}) > 12

@@ -58,3 +58,9 @@ def test_sequences_are_those_of_the_orders_of_each_year(spark, tmp_path):
 def test_bags_of_the_months_of_lineitem(spark):
     got, want = answers(spark, "cit_replenish", "/root/testdata/sf0.001")
     assert got == want and len({r[0] for r in got}) > 12
+
+
+def test_attempts_of_the_requests_of_customers(spark, tmp_path):
+    duckdb.sql(f"COPY (SELECT i AS o_orderkey, CASE WHEN i % 10 = 0 THEN NULL WHEN i % 2 = 0 THEN 7 ELSE i // 3 END AS o_custkey FROM range(1000) r(i)) TO '{tmp_path}/orders.parquet'")
+    got, want = answers(spark, "attempts_table_function", str(tmp_path))
+    assert got == want and len(got) == 900 and [a for q, a, _ in got if q == "c7"] == list(range(1, 403))

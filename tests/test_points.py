@@ -64,3 +64,11 @@ def test_attempts_of_the_requests_of_customers(spark, tmp_path):
     duckdb.sql(f"COPY (SELECT i AS o_orderkey, CASE WHEN i % 10 = 0 THEN NULL WHEN i % 2 = 0 THEN 7 ELSE i // 3 END AS o_custkey FROM range(1000) r(i)) TO '{tmp_path}/orders.parquet'")
     got, want = answers(spark, "attempts_table_function", str(tmp_path))
     assert got == want and len(got) == 900 and [a for q, a, _ in got if q == "c7"] == list(range(1, 403))
+
+
+@pytest.mark.parametrize("n", [0, 16, 17, 5000])
+def test_prefix_bags_hold_lines_of_the_table(spark, tmp_path, n):
+    duckdb.sql(f"COPY (SELECT i AS l_orderkey, 1::INTEGER AS l_linenumber, i AS l_partkey, i AS l_suppkey, 1.0::DOUBLE AS l_quantity, CASE WHEN i = {n} THEN NULL WHEN i = {n} + 1 THEN 'NaN'::DOUBLE ELSE i * 7 % {n + 1} END::DOUBLE AS l_extendedprice, TIMESTAMP '2024-01-01' AS l_shipdate FROM range({n + 2}) r(i)) TO '{tmp_path}/lineitem.parquet'")
+    got, want = answers(spark, "bag_replenish", str(tmp_path))
+    assert got == want and len({r[0] for r in got}) == {0: 0, 16: 0, 17: 2, 5000: 12}[n]
+    assert all(0 <= r[5] < n for r in got)
